@@ -8,16 +8,19 @@ that differ is a lower bound of the sets' symmetric difference.
 For sets of a and b shingles a similarity of t or more means a symmetric difference of at most
 D = (a + b)(1 - t) / (1 + t).  Of a document's non-empty parts at most D differ from its partner's;
 so in any order of parts that both share, the first D + 1 of either hold a part in common
-(pigeonhole).  Documents meet on those parts, per size band, since the number of parts goes
+(pigeonhole), and with k parts more the first D + 1 + k hold k + 1 in common.  k is an eighth of the
+set, so documents that share a passage only, but too few parts for any similar partner, drop
+out by a count.  Documents meet on those parts, per size band, since the number of parts goes
 with the band; a document near a band's end takes part in the next as well.
 
 The shared order puts parts made only of very frequent shingles last.  These shingles are found by counting
 (see frequent_shingles); there are at most 1 / share times as many as a mean document has.
 
-Equal sets are collapsed first.  Documents that meet are linked to the smallest of the
-meeting, verified on their whole sets, and joined to components; only meetings that still
-hold several components are compared in pairs.  That loses no component and spares a
-group of n near copies its n * n pairs.
+Equal sets are collapsed first.  The documents of a meeting are linked to its pivot, the one
+whose parts meet others most (in a group of edited copies: the least edited), verified, and
+joined to components; only meetings that still hold several components are compared in
+pairs, large ones in tiles of packed sketches that give out only what may be similar.  That
+loses no link between components and spares a group of n near copies its n * n pairs.
 """
 
 from __future__ import annotations
@@ -36,8 +39,10 @@ from .components import connected_components
 THRESHOLD_PERCENT = 75
 BAND_FACTOR = 8
 DENSE_FROM = 64
+SPARE = 8
 FREQUENT_SHARE = 0.001
 SALTS = 32
+SMALL_MEETING, TILE = 16, 512
 #: Ids that a join may broadcast (8 bytes each); above, it shuffles.
 BROADCAST_IDS = 1_000_000
 
@@ -47,6 +52,11 @@ def widest_difference(n: int, percent: int = THRESHOLD_PERCENT) -> int:
     return n * (100 - percent) // percent
 
 
+def spare(n: int) -> int:
+    """k: parts given out beyond the pigeonhole's, so that similar sets of n meet on k + 1."""
+    return n // SPARE
+
+
 def bands(n: int, percent: int = THRESHOLD_PERCENT) -> list[int]:
     """Bands a set of n shingles takes part in: its own, and the next if a similar set may lie there."""
     own = 0
@@ -82,57 +92,74 @@ def _in(values: np.ndarray, ordered: np.ndarray) -> np.ndarray:
 
 
 def emitted(hashes: np.ndarray, band: int, frequent: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
-    """The first D + 1 parts in the shared order: rare before frequent, then by print."""
+    """The first D + 1 + k parts in the shared order: rare before frequent, then by print."""
     prints, hot = parts(hashes, band, frequent)
-    need = widest_difference(len(hashes), percent) + 1
+    need = widest_difference(len(hashes), percent) + 1 + spare(len(hashes))
     if len(prints) < need:
         raise AssertionError(f"{len(hashes)} shingles fill only {len(prints)} parts of band {band}")
     order = np.lexsort((prints, hot))[:need]
     return prints[order], hot[order]
 
 
-def set_prints(docs: DataFrame, width: int = shingles.WIDTH) -> DataFrame:
-    """doc_id, n_shingles, and a 128-bit print of the whole set."""
-    ship(docs.sparkSession)
+def sketch(hashes: np.ndarray) -> bytes:
+    """Parity bits of the whole set, packed: a power of two, at least as many as the set has shingles.
+
+    Sets of n that share nothing differ in about 0.49 n bits or more of these, above the D of 0.29 n.
+    Smaller and larger sketches agree in the low bits of a place.
+    """
+    bits = max(1024, 1 << (len(hashes) - 1).bit_length()) if len(hashes) else 1024
+    flips = np.bincount(((hashes >> np.uint64(7)) & np.uint64(bits - 1)).astype(np.int64), minlength=bits)
+    return np.packbits((flips & 1).astype(np.uint8), bitorder="little").tobytes()
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            sets = [shingles.shingle_set(t, width) for t in batch.column(1).to_pylist()]
-            words = [(int(np.bitwise_xor.reduce(s)), int(shingles.mixed(s).sum(dtype=np.uint64))) if len(s) else (0, 0) for s in sets]
-            cols = [pa.array(np.array([w[k] for w in words], np.uint64).view(np.int64)) for k in (0, 1)]
-            yield pa.record_batch([batch.column(0), pa.array([len(s) for s in sets], pa.int64()), *cols], names=["doc_id", "n_shingles", "print_a", "print_b"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {dict(docs.dtypes)['doc_id']}, n_shingles long, print_a long, print_b long")
+def folded(packed: np.ndarray, words: int) -> np.ndarray:
+    """A sketch of fewer words: bits that fall together are XORed, which keeps the lower bound."""
+    return np.bitwise_xor.reduce(packed.reshape(-1, words), axis=0)
 
 
-def frequent_shingles(docs: DataFrame, share: float = FREQUENT_SHARE, width: int = shingles.WIDTH) -> DataFrame:
-    """Shingles (hash) that at least the share of all docs hold, as counted in the chunks where they are frequent.
+def may_be_similar(n_a: int, sk_a: np.ndarray, n_b: np.ndarray, sk_b: np.ndarray, percent: int) -> np.ndarray:
+    """Which sets b the sizes and the sketches' distances leave as possibly similar to a."""
+    small, large = np.minimum(n_a, n_b), np.maximum(n_a, n_b)
+    apart = np.bitwise_count(sk_a ^ sk_b).sum(axis=-1, dtype=np.int64)
+    return (100 * small >= percent * large) & (apart * (100 + percent) <= (100 - percent) * (n_a + n_b))
 
-    A chunk of documents reports the shingles that half the share of it hold (twice at least);
-    the reports are summed.  No more than sum(n) / (share * docs) rows can pass, whatever the
-    number of documents.  Results don't depend on the list; it only orders parts.
+
+def survey(docs: DataFrame, share: float = FREQUENT_SHARE, width: int = shingles.WIDTH) -> DataFrame:
+    """One pass over the texts that gives two kinds of rows.
+
+    For each document: doc_id, n_shingles, a 128-bit print of its set, and its sketch.  For each
+    chunk of documents: hash and n of the shingles that at least half the share of the chunk's
+    documents hold (three at least).  Summed, no more than 2 * sum(n_shingles) / (share * documents)
+    of these can reach the share, whatever the number of documents.
     """
+    ship(docs.sparkSession)
+    names = ["doc_id", "n_shingles", "print_a", "print_b", "sketch", "hash", "n"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
-        docs_held = words_held = 0
+        docs_held = hashes_held = 0
 
         def report() -> pa.RecordBatch:
             hashes, n = np.unique(np.concatenate(held), return_counts=True)
             often = n >= max(3, share / 2 * docs_held)
-            return pa.record_batch([pa.array(hashes[often].view(np.int64)), pa.array(n[often].astype(np.int64))], names=["hash", "n"])
+            none = [pa.nulls(int(often.sum()), t) for t in (*[pa.int64()] * 4, pa.binary())]
+            return pa.record_batch([*none, pa.array(hashes[often].view(np.int64)), pa.array(n[often].astype(np.int64))], names=names)
 
         for batch in batches:
-            for text in batch.column(1).to_pylist():
-                held.append(shingles.shingle_set(text, width))
-                docs_held, words_held = docs_held + 1, words_held + len(held[-1])
-                if words_held >= 4_000_000:
-                    yield report()
-                    held, docs_held, words_held = [], 0, 0
+            sets = [shingles.shingle_set(t, width) for t in batch.column(1).to_pylist()]
+            words = [(int(np.bitwise_xor.reduce(s)), int(shingles.mixed(s).sum(dtype=np.uint64))) if len(s) else (0, 0) for s in sets]
+            cols = [pa.array(np.array([w[k] for w in words], np.uint64).view(np.int64)) for k in (0, 1)]
+            none = [pa.nulls(len(sets), pa.int64())] * 2
+            yield pa.record_batch([batch.column(0), pa.array([len(s) for s in sets], pa.int64()), *cols, pa.array([sketch(s) for s in sets], pa.binary()), *none], names=names)
+            held += sets
+            docs_held, hashes_held = docs_held + len(sets), hashes_held + sum(map(len, sets))
+            if hashes_held >= 4_000_000:
+                yield report()
+                held, docs_held, hashes_held = [], 0, 0
         if held:
             yield report()
 
-    return docs.select("doc_id", "text").mapInArrow(run, "hash long, n long").groupBy("hash").agg(F.sum("n").alias("n"))
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_shingles long, print_a long, print_b long, sketch binary, hash long, n long")
 
 
 def meetings(docs: DataFrame, frequent: np.ndarray, percent: int = THRESHOLD_PERCENT, width: int = shingles.WIDTH) -> DataFrame:
@@ -159,41 +186,50 @@ def meetings(docs: DataFrame, frequent: np.ndarray, percent: int = THRESHOLD_PER
 
 
 def _met(rows: DataFrame) -> DataFrame:
-    """Meetings of two documents or more: group (print and salt), doc_id, pivot (the group's smallest id).
+    """print, doc_id of the meetings of two documents or more.
 
-    Partitions are sorted by part and read as a stream; parts of frequent shingles are salted
-    by document (salt 1 and up, lone documents included), so that none is a bottleneck.
+    Partitions are sorted by part and read as a stream.  Parts of frequent shingles are dealt
+    out by document too, so that none is a bottleneck, and pass as they are.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, pivot, waiting = None, None, None
+        last, waiting = None, None  # waiting: the last row, while it is alone
         for batch in batches:
             p, s, d = (batch.column(k).to_numpy() for k in range(3))
-            n = len(p)
-            if not n:
+            if not len(p):
                 continue
-            fresh = np.concatenate(([True], (p[1:] != p[:-1]) | (s[1:] != s[:-1])))
-            if last == (p[0], s[0]):
-                fresh[0] = False
-            at = np.maximum.accumulate(np.where(fresh, np.arange(n), -1))
-            pivots = np.where(at >= 0, d[np.maximum(at, 0)], pivot if pivot is not None else 0)
-            follows = np.concatenate((~fresh[1:], [False]))
-            lone_first = fresh & ~follows
-            keep = ~lone_first | (s > 0)
-            out = [(p[keep], s[keep], d[keep], pivots[keep])]
+            fresh = np.concatenate(([p[0] != last], p[1:] != p[:-1])) if last is not None else np.concatenate(([True], p[1:] != p[:-1]))
+            alone = fresh & np.concatenate((fresh[1:], [True])) & (s == 0)
+            out = [(p[~alone], d[~alone])]
             if waiting is not None and not fresh[0]:
-                out.insert(0, tuple(np.array([x]) for x in waiting))
-            waiting = None
-            if lone_first[-1] and s[-1] == 0:
-                waiting = (p[-1], s[-1], d[-1], d[-1])
-            last, pivot = (p[-1], s[-1]), pivots[-1]
-            cols = [np.concatenate([o[k] for o in out]) for k in range(4)]
+                out.append(waiting)
+            waiting = (p[-1:], d[-1:]) if alone[-1] else None
+            last = p[-1]
+            cols = [np.concatenate([o[k] for o in out]) for k in (0, 1)]
             if len(cols[0]):
-                yield pa.record_batch([pa.array(c.astype(np.int64)) for c in cols], names=["print", "salt", "doc_id", "pivot"])
+                yield pa.record_batch([pa.array(c) for c in cols], names=["print", "doc_id"])
 
     salted = rows.withColumn("salt", F.when(F.col("hot"), F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)) + 1).otherwise(F.lit(0)).cast("long"))
-    dealt = salted.select("print", "salt", "doc_id").repartition("print", "salt").sortWithinPartitions("print", "salt", "doc_id")
-    return dealt.mapInArrow(run, "print long, salt long, doc_id long, pivot long")
+    dealt = salted.select("print", "salt", "doc_id").repartition("print", "salt").sortWithinPartitions("print", "salt")
+    return dealt.mapInArrow(run, "print long, doc_id long")
+
+
+def _sketched(pairs: DataFrame, sketches: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) that sizes and sketches leave."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = []
+            for n_a, n_b, x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), batch.column(4), batch.column(5), strict=True):
+                x, y = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
+                words = min(len(x), len(y))
+                keep.append(bool(may_be_similar(n_a, folded(x, words), np.int64(n_b), folded(y, words), percent)))
+            yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
+
+    side = lambda c: sketches.select(F.col("head").alias(c), F.col("n_shingles").alias(f"n_{c}"), F.col("sketch").alias(f"s_{c}"))
+    sizes = pairs.join(side("a").drop("s_a"), "a").join(side("b"), "b").where(100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b"))
+    full = sizes.join(side("a").drop("n_a"), "a")
+    return full.select("a", "b", "n_a", "n_b", "s_a", "s_b").mapInArrow(run, "a long, b long")
 
 
 def verified(pairs: DataFrame, docs: DataFrame, percent: int = THRESHOLD_PERCENT, width: int = shingles.WIDTH) -> DataFrame:
@@ -238,42 +274,101 @@ def near_duplicates(docs: DataFrame, percent: int = THRESHOLD_PERCENT, width: in
     """
     spark, where = docs.sparkSession, workspace(docs.sparkSession)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    prints = written(set_prints(docs, width), f"{where}/prints")
+    known = docs.where("doc_id is not null")
+    seen = written(survey(docs, share, width), f"{where}/survey")
+    prints = seen.where("n_shingles is not null").drop("hash", "n")
     full = prints.where("n_shingles > 0 and doc_id is not null")
-    classes = full.groupBy("n_shingles", "print_a", "print_b").agg(F.min("doc_id").alias("head"))
-    heads = written(full.join(classes, ["n_shingles", "print_a", "print_b"]).select("doc_id", "head", "n_shingles"), f"{where}/heads")
+    by_set = ["n_shingles", "print_a", "print_b"]
+    classes = full.groupBy(*by_set).agg(F.min("doc_id").alias("head"))
+    heads = written(full.drop("sketch").join(classes, by_set).select("doc_id", "head", "n_shingles"), f"{where}/heads")
     copies = heads.where("doc_id <> head").select(F.col("doc_id").alias("copy"), "head").distinct()
-    known = docs.where("doc_id is not null")
-    often = frequent_shingles(known, share, width).where(F.col("n") >= F.lit(max(8.0, share * heads.count()))).select("hash").toPandas()
+    least = max(8.0, share * heads.count())
+    often = seen.where("hash is not null").groupBy("hash").agg(F.sum("n").alias("n")).where(F.col("n") >= F.lit(least)).select("hash").toPandas()
     frequent = np.sort(often["hash"].to_numpy(np.int64).view(np.uint64)) if len(often) else np.zeros(0, np.uint64)
     met = written(_met(meetings(known, frequent, percent, width)), f"{where}/met")
     release(spark)
-    pivots = met.where("salt > 0").groupBy("print", "salt").agg(F.min("pivot").alias("pivot"))
-    across = pivots.groupBy("print").agg(F.min("pivot").alias("least"), F.count(F.lit(1)).alias("n")).where("n > 1")
-    bridges = pivots.join(across, "print").select(F.col("least").alias("a"), F.col("pivot").alias("b"))
-    stars = met.select(F.col("pivot").alias("a"), F.col("doc_id").alias("b")).union(bridges).where("a < b").distinct()
-    for side in ("a", "b"):
-        stars = stars.join(copies, F.col(side) == F.col("copy"), "left").withColumn(side, F.coalesce("head", side)).select("a", "b")
-    pairs = stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct()
-    links = written(verified(pairs, known, percent, width), f"{where}/links")
+    own = met.join(copies, F.col("doc_id") == F.col("copy"), "left").select("print", F.coalesce("head", "doc_id").alias("doc_id")).distinct()
+    sizes = heads.where("doc_id = head").select("head", "n_shingles").distinct()
+    # a similar set has percent of the shingles at least, and so its k
+    fewest = F.floor(F.floor((F.col("n_shingles") * percent + 99) / 100) / SPARE) + 1
+    meet = F.col("met") / (F.floor(F.col("n_shingles") * (100 - percent) / percent) + 1 + F.floor(F.col("n_shingles") / SPARE))
+    scores = own.groupBy("doc_id").agg(F.count(F.lit(1)).alias("met")).join(sizes, F.col("doc_id") == F.col("head")).where(F.col("met") >= fewest).select("doc_id", "n_shingles", meet.alias("score"))
+    ranked = written(own.join(scores, "doc_id").select("print", "doc_id", "n_shingles", "score"), f"{where}/ranked")
+    pivots = ranked.groupBy("print").agg(F.max(F.struct("score", -F.col("doc_id"))).alias("top"), F.count(F.lit(1)).alias("df")).where("df > 1")
+    pivots = pivots.select("print", (-F.col("top.col2")).alias("pivot"))
+    stars = ranked.join(pivots, "print").where("doc_id <> pivot").select(F.least("pivot", "doc_id").alias("a"), F.greatest("pivot", "doc_id").alias("b")).distinct()
+    sketches = full.join(copies, F.col("doc_id") == F.col("copy"), "left_anti").select(F.col("doc_id").alias("head"), "n_shingles", "sketch")
+    links = written(verified(_sketched(stars, sketches, percent), known, percent, width), f"{where}/links")
     first = connected_components(links)
     release(spark)
-    more = written(verified(_apart(met, heads, copies, first, where, percent), known, percent, width), f"{where}/more")
+    rest = _apart(ranked, sketches, first, where, percent)
+    more = written(verified(rest, known, percent, width), f"{where}/more")
     final = first if more.isEmpty() else connected_components(links.union(more))
     labels = heads.join(final, F.col("head") == F.col("node"), "left").select("doc_id", "n_shingles", F.coalesce("component", "head").alias("component_id"))
     alone = prints.where("n_shingles = 0 or doc_id is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
     return labels.union(alone)
 
 
-def _apart(met: DataFrame, heads: DataFrame, copies: DataFrame, first: DataFrame, where: str, percent: int) -> DataFrame:
-    """Pairs of documents that meet, may be similar by size, and still lie in different components."""
-    ours = met.select("print", "doc_id").join(copies, F.col("doc_id") == F.col("copy"), "left").select("print", F.coalesce("head", "doc_id").alias("doc_id")).distinct()
-    labelled = ours.join(first, F.col("doc_id") == F.col("node"), "left").select("print", "doc_id", F.coalesce("component", "doc_id").alias("component"))
+def _apart(ranked: DataFrame, sketches: DataFrame, first: DataFrame, where: str, percent: int) -> DataFrame:
+    """Pairs that meet, lie in different components, and that sizes and sketches leave.
+
+    Parts with the same documents make one meeting.  Meetings up to SMALL_MEETING are joined
+    with themselves; larger ones are cut into tiles.
+    """
+    labelled = ranked.join(first, F.col("doc_id") == F.col("node"), "left").select("print", "doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component"))
     labelled = written(labelled, f"{where}/labelled")
-    mixed = labelled.groupBy("print").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("n")).where("lo < hi and n > 2").select("print")
-    sizes = heads.where("doc_id = head").select(F.col("doc_id").alias("node"), "n_shingles").distinct()
-    apart = labelled.join(mixed, "print").join(sizes, F.col("doc_id") == F.col("node")).select("print", "doc_id", "component", "n_shingles")
+    group = labelled.groupBy("print").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("df"), F.bit_xor(F.xxhash64("doc_id")).alias("members"))
+    group = group.where("lo < hi and df > 2").select("print", "df", "members")
+    apart = labelled.join(group, "print").select("members", "df", "doc_id", "component", "n_shingles").distinct()
     apart = written(apart, f"{where}/apart")
-    x, y = apart.alias("x"), apart.alias("y")
+    few = apart.where(F.col("df") <= SMALL_MEETING)
+    x, y = few.alias("x"), few.alias("y")
     near = (F.col("x.doc_id") < F.col("y.doc_id")) & (F.col("x.component") != F.col("y.component")) & (100 * F.least("x.n_shingles", "y.n_shingles") >= percent * F.greatest("x.n_shingles", "y.n_shingles"))
-    return x.join(y, (F.col("x.print") == F.col("y.print")) & near).select(F.col("x.doc_id").alias("a"), F.col("y.doc_id").alias("b")).distinct()
+    same = (F.col("x.members") == F.col("y.members")) & (F.col("x.df") == F.col("y.df"))
+    pairs = x.join(y, same & near).select(F.col("x.doc_id").alias("a"), F.col("y.doc_id").alias("b")).distinct()
+    many = apart.where(F.col("df") > SMALL_MEETING).join(sketches.select(F.col("head").alias("doc_id"), "sketch"), "doc_id")
+    return _sketched(pairs, sketches, percent).union(_tiles(many, percent)).distinct()
+
+
+def _tiles(rows: DataFrame, percent: int) -> DataFrame:
+    """Possibly similar pairs of large meetings: documents are dealt into blocks, and each two blocks make a tile.
+
+    A tile holds two blocks of about TILE documents, so no meeting is in one task.
+    """
+
+    def compare(tile: list) -> pa.RecordBatch | None:
+        side, ids, comps, sizes = (np.array([r[k] for r in tile]) for k in range(4))
+        packed = [np.frombuffer(r[4], np.uint64) for r in tile]
+        words = min(map(len, packed))
+        sk = np.stack([folded(x, words) for x in packed])
+        a_at, b_at = np.flatnonzero(side != 1), np.flatnonzero(side != 0)
+        out_a, out_b = [], []
+        for i in a_at:
+            at = b_at[(comps[b_at] != comps[i]) & ((ids[b_at] > ids[i]) | (side[b_at] == 1))]
+            if len(at):
+                at = at[may_be_similar(sizes[i], sk[i], sizes[at], sk[at], percent)]
+                out_a.append(np.minimum(ids[i], ids[at]))
+                out_b.append(np.maximum(ids[i], ids[at]))
+        if out_a:
+            return pa.record_batch([pa.array(np.concatenate(o)) for o in (out_a, out_b)], names=["a", "b"])
+        return None
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tile: list = []
+        key = None
+        for batch in batches:
+            cols = [batch.column(k).to_pylist() for k in range(9)]
+            for row in zip(*cols, strict=True):
+                if row[:4] != key:
+                    if len(tile) > 1 and (got := compare(tile)) is not None:
+                        yield got
+                    key, tile = row[:4], []
+                tile.append(row[4:])
+        if len(tile) > 1 and (got := compare(tile)) is not None:
+            yield got
+
+    blocks = F.ceil(F.col("df") / TILE)
+    dealt = rows.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("doc_id"), F.col("blocks"))).withColumn("other", F.explode(F.expr("sequence(0L, blocks - 1)")))
+    tiles = dealt.select("members", "df", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), F.expr("case when own = other then 2 when own < other then 0 else 1 end").alias("side"), "doc_id", "component", "n_shingles", "sketch")
+    keys = ["members", "df", "i", "j"]
+    return tiles.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, "a long, b long")
