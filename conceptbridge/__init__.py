@@ -1,0 +1 @@
+"""Mediation over conceptual models and domain maps, as Spark plans."""
