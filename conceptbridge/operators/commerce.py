@@ -21,6 +21,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def commerce_map(spark: SparkSession, sf_dir: str) -> DomainMap:
+    """The map, evaluated once: all that follows works on metadata."""
     t = lambda name: table(spark, sf_dir, name)
     part, nation, region = t("part"), t("nation"), t("region")
     kind = concept("kind", F.split("p_name", " ")[1])
@@ -38,7 +39,7 @@ def commerce_map(spark: SparkSession, sf_dir: str) -> DomainMap:
         derive(t("events"), concept("event", F.col("event_type")), "isa", F.when(F.col("event_type") == "error", "SystemSignal").otherwise("UserAction")),
         derive(region, lit("World"), "has_a", concept("region", F.col("r_name"))),
         derive(located, concept("region", F.col("r_name")), "has_a", concept("nation", F.col("n_name"))),
-    )
+    ).settled()
 
 
 def geography(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -7,6 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..storage import METADATA_ROWS, bounded, written
 from . import closure
 
 EDGE = "src_c string, role string, dst_c string, origin string"
@@ -27,6 +28,11 @@ class DomainMap:
         """Edges read off a table: distinct pairs of two expressions."""
         return DomainMap(df.select(src.alias("src_c"), F.lit(role).alias("role"), dst.alias("dst_c"), F.lit(origin).alias("origin")).where("src_c is not null and dst_c is not null").distinct())
 
+    def settled(self, bound: int = METADATA_ROWS) -> DomainMap:
+        """The map evaluated once: a local relation within the bound, a written table beyond it."""
+        spark, rows = self.edges.sparkSession, bounded(self.edges, bound)
+        return DomainMap(spark.createDataFrame([tuple(r) for r in rows], EDGE) if rows is not None else written(self.edges))
+
     def plus(self, *others: DomainMap) -> DomainMap:
         edges = self.edges
         for o in others:
@@ -73,8 +79,6 @@ class DomainMap:
 
     def to_dot(self, marked: DataFrame | None = None) -> str:
         """Graphviz text of the map; marked concepts (a result's nodes) as diamonds.  Metadata only, under the bound."""
-        from ..storage import bounded
-
         rows = bounded(self.edges.orderBy("src_c", "role", "dst_c"))
         if rows is None:
             raise ValueError("too many edges to draw")

@@ -207,13 +207,13 @@ def answer(m: Mediator, organism: str, place: str, root: str | None = None, per_
     found = bind_join(facts, bound, ["place", "kind", "item"]) if names else facts.limit(0)
     groups = found.select(*by, "place").distinct()
     order = containment(m.dm)
+    tc = transitive_closure(order)
     if root is not None:
         roots = groups.select(*by).distinct().withColumn("root", F.lit(root))
     else:
         grp = F.concat_ws("|", *by) if per_group else F.lit("all")
-        bounds = lattice.lub(order, groups.select(grp.alias("grp"), F.col("place").alias("location")), candidates=areas(m.dm))
+        bounds = lattice.lub(order, groups.select(grp.alias("grp"), F.col("place").alias("location")), candidates=areas(m.dm), closure=tc)
         roots = groups.select(*by, grp.alias("grp")).distinct().join(bounds, "grp").select(*by, F.col("bound").alias("root"))
-    tc = transitive_closure(order)
     below = roots.join(tc, roots.root == tc.x).select(*by, "root", F.col("y").alias("node")).union(roots.select(*by, "root", F.col("root").alias("node")))
     out = Answer(distribution(facts, below, by))
     if traced:

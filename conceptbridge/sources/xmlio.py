@@ -20,9 +20,9 @@ def from_wire(df: DataFrame, schema: StructType | str, column: str = "xml") -> D
 
 @dataclass(frozen=True)
 class XmlRule:
-    """One declarative mapping to a form: each element at path gives a row; columns are attributes of it, of its parent, or constants.
+    """One declarative mapping to a form: each element at path gives a row, whose columns are its attributes.
 
-    columns: name -> "@attr", "../@attr", "=constant", or ("map", spec, {from: to}).  where: attr -> value.
+    columns: name -> "@attr" or ("map", "@attr", {from: to}).  where: attr -> value.
     """
 
     form: str
@@ -48,18 +48,14 @@ class MalformedDocument(ValueError):
     pass
 
 
-def _values(doc: Column, rule: XmlRule, spec, parents: str) -> Column:
+def _values(doc: Column, rule: XmlRule, spec) -> Column:
     """The column's value for every element at the rule's path, in document order."""
     cond = "".join(f"[@{a}='{v}']" for a, v in rule.where)
     path = rule.path + cond
     if isinstance(spec, tuple):
-        got = _values(doc, rule, spec[1], parents)
+        got = _values(doc, rule, spec[1])
         table = F.create_map(*[F.lit(x) for kv in spec[2].items() for x in kv])
         return F.transform(got, lambda v: F.coalesce(F.try_element_at(table, v), v))
-    if spec.startswith("="):
-        return F.transform(F.xpath(doc, F.lit(f"{path}/@{rule.columns[0][1].lstrip('@')}")), lambda _: F.lit(spec[1:]))
-    if spec.startswith("../@"):
-        raise ValueError("cut parents out first")
     return F.xpath(doc, F.lit(f"{path}/{spec}"))
 
 
@@ -82,7 +78,7 @@ def translate(docs: DataFrame, plugin: Plugin, source: str, column: str = "xml")
         parts = []
         for rule in (r for r in plugin.rules if r.form == form):
             cols = dict(rule.columns)
-            lists = [_values(F.col("doc"), rule, spec, "").alias(c) for c, spec in cols.items()]
+            lists = [_values(F.col("doc"), rule, spec).alias(c) for c, spec in cols.items()]
             zipped = docs.select(*lists).select(F.explode(F.arrays_zip(*cols)).alias("r")).select("r.*")
             parts.append(zipped.select(*[(F.lit(source) if n == "src" else F.col(n).cast(kinds[n]) if n in cols else F.lit(None).cast(kinds[n])).alias(n) for n in names]))
         spark = docs.sparkSession
