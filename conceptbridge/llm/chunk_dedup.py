@@ -2,7 +2,8 @@
 
 A gear hash rolls over a text's bytes; where it falls below a limit a chunk ends.  A
 boundary depends on the bytes just before it alone, so an insertion moves boundaries only
-around itself, and a passage is cut alike in all documents.  Chunks with one digest form a
+around itself, and a passage is cut alike in all documents.  Runs of white space count as one
+blank, so passages that are only wrapped or set otherwise are the same.  Chunks with one digest form a
 group whose first document (smallest id) owns the text; in the others the chunk is a repeat,
 and repeats that follow one another make a span.
 """
@@ -18,15 +19,15 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import ship
-from .shingles import mixed
+from .shingles import _IS_SPACE, mixed
 
 WINDOW = 16  # bytes that decide on a boundary
 ONE_IN = 20  # bytes between boundaries, on average
 LEAST, MOST = 12, 512
 #: Spans of fewer bytes are left alone: the shared middle of a passage of 50 words is longer.
-LEAST_SPAN = 128
+LEAST_SPAN = 192
 _GEAR = mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93))
-_LENGTH_BITS = 16
+_LENGTH_BITS = 31
 CHUNKS = "digest long, doc_id long, at long, more array<long>"
 
 
@@ -54,6 +55,16 @@ def boundaries(raw: np.ndarray) -> np.ndarray:
     return ends
 
 
+def unspaced(body: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """The bytes with each run of white space as one blank, and where each stands in body (with its length at the end)."""
+    raw = np.frombuffer(body, np.uint8)
+    space = _IS_SPACE[raw]
+    keep = ~space
+    keep[1:] |= ~space[:-1]
+    keep[:1] = True
+    return np.where(space, np.uint8(32), raw)[keep], np.append(np.flatnonzero(keep), len(raw))
+
+
 def chunks(docs: DataFrame) -> DataFrame:
     """CHUNKS: the distinct chunks of each document; at packs start and length in bytes, more holds further places in the document."""
     ship(docs.sparkSession)
@@ -66,10 +77,12 @@ def chunks(docs: DataFrame) -> DataFrame:
                     body = (text or "").encode("utf-8", "surrogatepass")
                     if not body or i is None:
                         continue
-                    ends = boundaries(np.frombuffer(body, np.uint8))
+                    plain, places = unspaced(body)
+                    ends = boundaries(plain)
                     starts = np.concatenate(([0], ends[:-1]))
-                    own = np.array([xxhash.xxh3_64_intdigest(body[s:e]) for s, e in zip(starts.tolist(), ends.tolist(), strict=True)], np.uint64)
-                    at = (starts << _LENGTH_BITS) | (ends - starts)
+                    plain = plain.tobytes()
+                    own = np.array([xxhash.xxh3_64_intdigest(plain[s:e]) for s, e in zip(starts.tolist(), ends.tolist(), strict=True)], np.uint64)
+                    at = (places[starts] << _LENGTH_BITS) | (places[ends] - places[starts])
                     _, first, inverse = np.unique(own, return_index=True, return_inverse=True)
                     extra: list = [None] * len(first)
                     if len(first) < len(own):
