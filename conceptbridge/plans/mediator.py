@@ -14,7 +14,7 @@ from ..operators import commerce, lattice, registration
 from ..operators.closure import deductive_closure, descend, transitive_closure
 from ..operators.domain_map import DomainMap
 from ..sources.capability import Predicate, Source
-from ..storage import METADATA_ROWS, bounded
+from ..storage import METADATA_ROWS, bounded, written
 
 #: Bindings that go to a source as an IN list, and those that go as a broadcast semi-join; more are shuffled.
 IN_LIST, BROADCAST_BINDINGS = 1000, 100_000
@@ -194,6 +194,7 @@ def answer(m: Mediator, organism: str, place: str, root: str | None = None, per_
     """
     by = ["item", "kind"]
     sent, bound = bindings(m.sources["T"], organism, place, pushdown)
+    bound = written(bound)  # used by each of the next steps
     names = ["measures"]
     contacted = ["measures", "parts", "text", "events"]
     if select:
@@ -205,7 +206,7 @@ def answer(m: Mediator, organism: str, place: str, root: str | None = None, per_
         flags = facts.groupBy("item").agg(F.collect_set("flag").alias("flags")).where(F.array_contains("flags", flag)).select("item")
         facts = facts.join(flags, "item", "left_semi")
     found = bind_join(facts, bound, ["place", "kind", "item"]) if names else facts.limit(0)
-    groups = found.select(*by, "place").distinct()
+    groups = written(found.select(*by, "place").distinct())
     order = containment(m.dm)
     tc = transitive_closure(order)
     if root is not None:
