@@ -13,7 +13,7 @@ from conceptbridge.llm import exact_dedup, jaccard_join, language, mixing, packi
 from conceptbridge.llm.common import table, workspace, written
 
 #: A document is rejected if no language has this share of it; texts without letters always are.
-LEAST_SHARE = 0.5
+LEAST_SHARE = 0.4
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
