@@ -44,29 +44,42 @@ class Encoder:
         self.whole.encode_special_tokens = True  # their strings in a text are ordinary text
         self.model = self.whole.model
         self.letters = _byte_letters()
-        self.seen: dict[str, bytes] = {}
+        self.ids = [i.to_bytes(4, "little") for i in range(self.whole.get_vocab_size())]
+        self.seen: dict[str, bytes] = {"": b""}
         self.pieces: dict[str, bytes] = {}
 
     def _piece(self, piece: str) -> bytes:
         got = self.pieces.get(piece)
         if got is None:
-            mapped = piece if piece.isascii() else "".join(self.letters[b] for b in piece.encode())
-            got = b"".join(t.id.to_bytes(4, "little") for t in self.model.tokenize(mapped))
+            mapped = piece if piece.isascii() else "".join([self.letters[b] for b in piece.encode()])
+            got = b"".join([self.ids[t.id] for t in self.model.tokenize(mapped)])
             if len(self.pieces) >= CACHE_LIMIT:
                 self.pieces.clear()
             self.pieces[piece] = got
         return got
 
     def _chunk(self, chunk: str) -> bytes:
-        if chunk.isprintable() and (chunk.isascii() or max(chunk) < "ɐ"):  # composed already, lower-cased letter by letter
-            got = b"".join(map(self._piece, PIECES.findall(chunk.lower())))
+        low = chunk.lower()
+        if low.isascii() or max(low) < "ɐ":  # composed already, lower-cased letter by letter
+            if low.isalpha():
+                got = self._piece(low)
+            elif low[-1] in ".," and low[:-1].isalpha():
+                got = self._piece(low[:-1]) + self._piece(low[-1])
+            elif chunk.isprintable():
+                got = b"".join(map(self._piece, PIECES.findall(low)))
+            else:
+                got = self._plain(chunk)
         else:
-            got = b"".join(i.to_bytes(4, "little") for i in self.whole.encode(chunk, add_special_tokens=False).ids)
+            got = self._plain(chunk)
         if len(self.seen) >= CACHE_LIMIT:
             self.seen.clear()
+            self.seen[""] = b""
         self.seen[chunk] = got
         return got
 
+    def _plain(self, chunk: str) -> bytes:
+        return b"".join([self.ids[i] for i in self.whole.encode(chunk, add_special_tokens=False).ids])
+
     def __call__(self, text: str | None) -> bytes:
         if not text:
             return b""
