@@ -13,14 +13,12 @@ whose skewed side Spark can split.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import shards_for, ship, squeezed
+from .common import shards_for, ship, squeezed, workspace, written
 
 DIGESTS_PER_SHARD = 200_000
 KEYS_PER_BUCKET = 4
@@ -149,8 +147,8 @@ def exact_dedup(docs: DataFrame) -> DataFrame:
     is the winner; an empty table gives an empty result; other columns are ignored.
     """
     spark = docs.sparkSession
-    rows = digested(docs)
-    bounds = docs.agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.count(F.lit(1)).alias("n")).first()
+    rows = written(digested(docs), workspace(spark))  # texts are read once; digests serve all that follows
+    bounds = rows.agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.count(F.lit(1)).alias("n")).first()
     cut = None if bounds.lo is None else (bounds.lo + bounds.hi) // 2
     shards = shards_for(spark, bounds.n, DIGESTS_PER_SHARD)
     old = F.coalesce(F.col("doc_id") <= F.lit(cut), F.lit(False)) if cut is not None else F.lit(False)
