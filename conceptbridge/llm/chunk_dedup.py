@@ -24,11 +24,16 @@ from .shingles import _IS_SPACE, mixed
 WINDOW = 16  # bytes that decide on a boundary
 ONE_IN = 20  # bytes between boundaries, on average
 LEAST, MOST = 12, 512
-#: Spans of fewer bytes are left alone: the shared middle of a passage of 50 words is longer.
+#: Spans of fewer bytes are left alone, unless the text they may belong to has LEAST_WORDS words.
 LEAST_SPAN = 192
+LEAST_WORDS = 50
+#: What lies before a boundary and decides on it: its window, and a boundary too close before.
+_REACH = WINDOW + LEAST
 _GEAR = mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93))
 _LENGTH_BITS = 31
-CHUNKS = "digest long, doc_id long, at long, more array<long>"
+_WORD_BITS = 10  # a chunk and _REACH bytes have fewer words
+PLACE = pa.struct([("at", pa.int64()), ("words", pa.int32())])
+CHUNKS = "digest long, doc_id long, place struct<at:long,words:int>, more array<struct<at:long,words:int>>"
 
 
 def boundaries(raw: np.ndarray) -> np.ndarray:
@@ -65,14 +70,28 @@ def unspaced(body: bytes) -> tuple[np.ndarray, np.ndarray]:
     return np.where(space, np.uint8(32), raw)[keep], np.append(np.flatnonzero(keep), len(raw))
 
 
+def word_counts(plain: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """For each chunk, packed: the blanks in it, and in what a passage may hold before it and after it if the chunks there differ.
+
+    The passage's first boundaries may be missed up to _REACH bytes after its start, so it
+    starts at most that far before the chunk before; it ends before the next chunk does.
+    """
+    until = np.concatenate(([0], np.cumsum(plain == 32)))
+    starts = np.concatenate(([0], ends[:-1]))
+    first = np.maximum(np.concatenate(([0], starts[:-1])) - _REACH, 0)
+    last = np.append(ends[1:], ends[-1])
+    before, own, after = until[starts] - until[first], until[ends] - until[starts], until[last] - until[ends]
+    return (before << 2 * _WORD_BITS | own << _WORD_BITS | after).astype(np.int32)
+
+
 def chunks(docs: DataFrame) -> DataFrame:
-    """CHUNKS: the distinct chunks of each document; at packs start and length in bytes, more holds further places in the document."""
+    """CHUNKS: the distinct chunks of each document; at packs start and length in bytes, words is of word_counts, more holds further places in the document."""
     ship(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for some in (batch.slice(k, 256) for k in range(0, len(batch), 256)):
-                digests, ids, ats, mores = [], [], [], []
+                digests, ids, ats, words, mores = [], [], [], [], []
                 for i, text in zip(some.column(0).to_pylist(), some.column(1).to_pylist(), strict=True):
                     body = (text or "").encode("utf-8", "surrogatepass")
                     if not body or i is None:
@@ -80,6 +99,7 @@ def chunks(docs: DataFrame) -> DataFrame:
                     plain, places = unspaced(body)
                     ends = boundaries(plain)
                     starts = np.concatenate(([0], ends[:-1]))
+                    counts = word_counts(plain, ends)
                     plain = plain.tobytes()
                     own = np.array([xxhash.xxh3_64_intdigest(plain[s:e]) for s, e in zip(starts.tolist(), ends.tolist(), strict=True)], np.uint64)
                     at = (places[starts] << _LENGTH_BITS) | (places[ends] - places[starts])
@@ -87,19 +107,21 @@ def chunks(docs: DataFrame) -> DataFrame:
                     extra: list = [None] * len(first)
                     if len(first) < len(own):
                         for k in np.flatnonzero(first[inverse] != np.arange(len(own))):
-                            extra[inverse[k]] = [*(extra[inverse[k]] or []), int(at[k])]
+                            extra[inverse[k]] = [*(extra[inverse[k]] or []), (int(at[k]), int(counts[k]))]
                     digests.append(own[first].view(np.int64))
                     ids.append(np.full(len(first), i))
                     ats.append(at[first])
+                    words.append(counts[first])
                     mores += extra
                 if digests:
-                    yield pa.record_batch([pa.array(np.concatenate(digests)), pa.array(np.concatenate(ids)), pa.array(np.concatenate(ats)), pa.array(mores, pa.list_(pa.int64()))], names=["digest", "doc_id", "at", "more"])
+                    place = pa.StructArray.from_arrays([pa.array(np.concatenate(ats)), pa.array(np.concatenate(words))], fields=list(PLACE))
+                    yield pa.record_batch([pa.array(np.concatenate(digests)), pa.array(np.concatenate(ids)), place, pa.array(mores, pa.list_(PLACE))], names=["digest", "doc_id", "place", "more"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, CHUNKS)
 
 
 def repeats(found: DataFrame) -> DataFrame:
-    """owner, doc_id, at, more of the chunks that an earlier document has.
+    """owner, doc_id, place, more of the chunks that an earlier document has.
 
     Partitions are sorted by digest and document and read as a stream, so a group of any
     size needs no memory; a document has one row per digest, however often it holds it.
@@ -118,32 +140,36 @@ def repeats(found: DataFrame) -> DataFrame:
             again = owners != i
             if again.any():
                 mask = pa.array(again)
-                yield pa.record_batch([pa.array(owners[again]), *(batch.column(k).filter(mask) for k in (1, 2, 3))], names=["owner", "doc_id", "at", "more"])
+                yield pa.record_batch([pa.array(owners[again]), *(batch.column(k).filter(mask) for k in (1, 2, 3))], names=["owner", "doc_id", "place", "more"])
 
     dealt = found.repartition("digest").sortWithinPartitions("digest", "doc_id")
-    return dealt.mapInArrow(run, "owner long, doc_id long, at long, more array<long>")
+    return dealt.mapInArrow(run, CHUNKS.replace("digest", "owner"))
 
 
-def repeated_spans(docs: DataFrame, least_span: int = LEAST_SPAN) -> DataFrame:
+def repeated_spans(docs: DataFrame, least_span: int = LEAST_SPAN, least_words: int = LEAST_WORDS) -> DataFrame:
     """doc_id, start, n_bytes (in UTF-8), n_chunks, keep_id of the spans that repeat an earlier document's text.
 
     keep_id is the smallest document that owns part of the span; the owner itself has no row.
-    Whole copies come out as one span.  Repeats inside one document count once another document
+    Whole copies come out as one span.  A span counts if it is long, or if it may be the middle
+    of a passage of LEAST_WORDS words: its words and those up to the ends of the chunks around it,
+    which differ.  So a passage of so many words is missed only if it holds no whole chunk.  Repeats inside one document count once another document
     has them.  Null and empty texts, rows without an id and empty tables give no rows; rows of
     one doc_id are one document.  Other columns are not read.
     """
     again = repeats(chunks(docs))
-    every = F.concat(F.array("at"), F.coalesce("more", F.array().cast("array<long>")))
-    placed = again.select("doc_id", "owner", F.explode(every).alias("at"))
-    placed = placed.select("doc_id", "owner", F.shiftright("at", _LENGTH_BITS).alias("start"), F.col("at").bitwiseAND((1 << _LENGTH_BITS) - 1).alias("n"))
+    every = F.concat(F.array("place"), F.coalesce("more", F.expr("cast(array() as array<struct<at:long,words:int>>)")))
+    placed = again.select("doc_id", "owner", F.explode(every).alias("place")).select("doc_id", "owner", "place.*")
+    word = lambda k: F.shiftright("words", k * _WORD_BITS).bitwiseAND((1 << _WORD_BITS) - 1)
+    placed = placed.select("doc_id", "owner", F.shiftright("at", _LENGTH_BITS).alias("start"), F.col("at").bitwiseAND((1 << _LENGTH_BITS) - 1).alias("n"), word(2).alias("before"), word(1).alias("own"), word(0).alias("after"))
     in_doc = Window.partitionBy("doc_id").orderBy("start")
     gap = F.coalesce(F.lag(F.col("start") + F.col("n")).over(in_doc) != F.col("start"), F.lit(True))
     runs = placed.withColumn("gap", gap).withColumn("run", F.sum(F.col("gap").cast("int")).over(in_doc))
-    spans = runs.groupBy("doc_id", "run").agg(F.min("start").alias("start"), F.sum("n").alias("n_bytes"), F.count(F.lit(1)).alias("n_chunks"), F.min("owner").alias("keep_id"))
-    return spans.where(F.col("n_bytes") >= least_span).drop("run")
+    words = F.min_by("before", "start") + F.sum("own") + F.max_by("after", "start") + 1
+    spans = runs.groupBy("doc_id", "run").agg(F.min("start").alias("start"), F.sum("n").alias("n_bytes"), F.count(F.lit(1)).alias("n_chunks"), F.min("owner").alias("keep_id"), words.alias("words"))
+    return spans.where((F.col("n_bytes") >= least_span) | (F.col("words") >= least_words)).drop("run", "words")
 
 
-def without_repeats(docs: DataFrame, least_span: int = LEAST_SPAN) -> DataFrame:
+def without_repeats(docs: DataFrame, least_span: int = LEAST_SPAN, least_words: int = LEAST_WORDS) -> DataFrame:
     """docs with those spans cut out of text (and n_chars adjusted); rows without a span are untouched.
 
     Cuts at chunk ends fall between bytes of one character only if the character repeats too;
@@ -151,7 +177,7 @@ def without_repeats(docs: DataFrame, least_span: int = LEAST_SPAN) -> DataFrame:
     """
     ship(docs.sparkSession)
     columns = docs.columns
-    spans = repeated_spans(docs, least_span).groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("start", "n_bytes"))).alias("spans"))
+    spans = repeated_spans(docs, least_span, least_words).groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("start", "n_bytes"))).alias("spans"))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

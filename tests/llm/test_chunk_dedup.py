@@ -65,3 +65,15 @@ def test_repeats_inside_a_document_count_once_another_has_them(spark):
     rows = [(1, words(rng, 30) + " " + passage), (2, passage + " " + words(rng, 30) + " " + passage), (3, "x y " * 2000)]
     spans = cd.repeated_spans(helpers.docs(spark, rows)).collect()
     assert sorted(s.doc_id for s in spans) == [2, 2]
+
+
+def test_no_passage_of_just_over_fifty_words_is_lost(spark):
+    rng = random.Random(5)
+    short = lambda n: " ".join("".join(rng.choice("abcdefghijklmno") for _ in range(rng.randint(2, 6))) for _ in range(n))
+    rows = []
+    for k in range(300):
+        passage = short(51)
+        rows += [(2 * k, f"{short(40)} {passage} {short(40)}"), (2 * k + 1, f"{short(70)} {passage} {short(20)}")]
+    df = helpers.docs(spark, rows)
+    assert {(s.doc_id, s.keep_id) for s in cd.repeated_spans(df).collect()} == {(2 * k + 1, 2 * k) for k in range(300)}
+    assert cd.repeated_spans(df, least_words=1 << 20).count() < 300
