@@ -123,3 +123,12 @@ def test_components_of_a_long_path(spark):
     links = spark.createDataFrame([(k, k + 1) for k in range(100)] + [(500, 500), (900, 901)], "a long, b long")
     got = {r.node: r.component for r in connected_components(links).collect()}
     assert got == {**{k: 0 for k in range(101)}, 900: 900, 901: 900}
+
+
+def test_components_of_long_chains_with_ids_in_any_order(spark):
+    ids = list(range(1001))
+    random.Random(6).shuffle(ids)
+    hill = [*range(2000, 2300, 2), *range(2299, 2000, -2)]
+    links = spark.createDataFrame([*zip(ids, ids[1:], strict=False), *zip(hill, hill[1:], strict=False)], "a long, b long")
+    got = {r.node: r.component for r in connected_components(links).collect()}
+    assert got == {**dict.fromkeys(ids, 0), **dict.fromkeys(hill, 2000)}
