@@ -14,7 +14,7 @@ from ..operators import commerce, lattice, registration
 from ..operators.closure import deductive_closure, descend, transitive_closure
 from ..operators.domain_map import DomainMap
 from ..sources.capability import Predicate, Source
-from ..storage import METADATA_ROWS, bounded, written
+from ..storage import bounded, written
 
 #: Bindings that go to a source as an IN list, and those that go as a broadcast semi-join; more are shuffled.
 IN_LIST, BROADCAST_BINDINGS = 1000, 100_000
@@ -82,7 +82,12 @@ class Mediator:
         return registration.postings(*self.anchors.values()).join(F.broadcast(below), "concept", "left_semi")
 
     def query(self, head: list[str], patterns: list[Pattern]) -> DataFrame:
-        """A conjunctive query over views and source classes: equal variables join, bound slots filter, the rest is free."""
+        """A conjunctive query over views and source classes: equal variables join, bound slots filter, the rest is free.
+
+        Patterns that share variables, also through others, are joined first, in whatever order they
+        are written.  Groups that share none make a product: a group goes to every task up to
+        METADATA_ROWS rows; above, Spark is left to deal it.
+        """
         parts = []
         for p in patterns:
             df = self.views[p.cls]() if p.cls in self.views else next(s.extents[p.cls]() for s in self.sources.values() if p.cls in s.extents)
@@ -96,8 +101,15 @@ class Mediator:
                         df = df.where(F.col(slot) == F.col(names[value]))
                     names.setdefault(value, slot)
             parts.append(df.select(*[F.col(s).alias(n[1:]) for n, s in names.items()]).distinct())
-        join = lambda a, b: a.join(b, [c for c in b.columns if c in a.columns]) if set(a.columns) & set(b.columns) else a.crossJoin(F.broadcast(b.limit(METADATA_ROWS)))
-        return reduce(join, parts).select(*head).distinct()
+        groups = []
+        while parts:
+            found = parts.pop(0)
+            while (k := next((k for k, x in enumerate(parts) if set(x.columns) & set(found.columns)), None)) is not None:
+                more = parts.pop(k)
+                found = found.join(more, [c for c in more.columns if c in found.columns])
+            groups.append(found)
+        product = lambda a, b: a.crossJoin(b if bounded(b) is None else F.broadcast(b))
+        return reduce(product, groups).select(*head).distinct()
 
     def drill_down(self, concept: str) -> DataFrame:
         """src, cls, obj behind a result node."""

@@ -81,3 +81,13 @@ def test_plug_ins_give_one_model(spark):
 def test_views_without_inverse(spark):
     with pytest.raises(b.NoInverse):
         b.lav_answer({"V": (spark.range(1), ("x",), {"V": ("x",)})}, [("V", ("x",))], ["x"])
+
+
+def test_queries_over_large_extents_are_whole(spark):
+    m = med.Mediator(spark, DomainMap.from_rows(spark, [("a", "isa", "b")]))
+    for name, df in (("A", spark.range(2).toDF("p")), ("B", spark.range(25_000).toDF("q")), ("C", spark.range(25_000).selectExpr("0L as p", "id as q")), ("D", spark.range(3).toDF("p"))):
+        m.define_view(name, lambda df=df: df)
+    x, y, xy = med.Pattern("A", {"p": "?x"}), med.Pattern("B", {"q": "?y"}), med.Pattern("C", {"p": "?x", "q": "?y"})
+    assert m.query(["x", "y"], [x, y, xy]).count() == 25_000
+    assert m.query(["x", "y"], [x, y]).count() == 50_000
+    assert m.query(["x", "z"], [x, med.Pattern("D", {"p": "?z"})]).count() == 6
