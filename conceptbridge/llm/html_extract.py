@@ -4,7 +4,8 @@ A token is a tag or a text where it stands (its path of tags, classes and ids).
 one host's pages that occur equally often on each page form an equivalence class; classes
 that are large and frequent enough are valid, and nest into the host's template: a token belongs to it
 if the tag around it does.  The template's tags part a page into slots, its texts are
-boilerplate; of the slots, those of the article remain.
+boilerplate; of the slots, those of the article remain.  In a marked article the texts of all
+valid classes are boilerplate, whatever tag is around them.
 
 Occurrence vectors are never gathered: each is folded into a 64-bit print by an aggregate
 that combines before the shuffle, so a host may have any share of the pages.
@@ -171,7 +172,7 @@ def page_tokens(pages: DataFrame) -> DataFrame:
 
 
 def templates(pages: DataFrame, support: float = SUPPORT) -> DataFrame:
-    """host, tags, texts: the tokens of the host's template classes.
+    """host, tags, texts, lines: the tokens of the host's template classes, and all texts of valid classes.
 
     A class is valid if it is large enough, holds a tag, and is on enough of the host's pages;
     of its tokens those count that stand in a tag of a valid class, or in none.
@@ -185,24 +186,28 @@ def templates(pages: DataFrame, support: float = SUPPORT) -> DataFrame:
     valid = classes.where((F.size("members") >= LEAST_TOKENS) & F.exists("members", lambda m: ~m["is_text"]))
     members = valid.groupBy("host").agg(F.flatten(F.collect_list("members")).alias("members"))
     tags = F.transform(F.filter("members", lambda m: ~m["is_text"]), lambda m: m["token"])
-    nested = members.withColumn("tags", F.array_append(tags, F.lit(0).cast("long"))).withColumn("members", F.expr("filter(members, m -> array_contains(tags, m.around))"))
     pick = lambda text: F.transform(F.filter("members", lambda m: m["is_text"] == F.lit(text)), lambda m: m["token"])
-    return nested.select("host", pick(False).alias("tags"), pick(True).alias("texts"))
+    nested = members.withColumn("lines", pick(True)).withColumn("tags", F.array_append(tags, F.lit(0).cast("long"))).withColumn("members", F.expr("filter(members, m -> array_contains(tags, m.around))"))
+    return nested.select("host", pick(False).alias("tags"), pick(True).alias("texts"), "lines")
 
 
-def main_text(page: str, tags: frozenset[int] = frozenset(), texts: frozenset[int] = frozenset()) -> str:
+def main_text(page: str, tags: frozenset[int] = frozenset(), texts: frozenset[int] = frozenset(), lines: frozenset[int] = frozenset()) -> str:
     """The article of a page, given its host's template (none for small hosts).
 
-    Slots that menus, headers, footers and the like enclose are dropped.  If the page marks an
-    article all other slots in it remain (a text on all pages of a host may be the article of
-    many copies); if not, the template's texts go, and the slots between template tags remain
-    that hold at least a quarter of the fullest one's text.
+    Slots that menus, headers, footers and the like enclose are dropped, by fixed lists of tags,
+    roles and class words.  If the page marks an article, lines go from it and its other slots
+    remain, unless lines are more than half of its text: then it is a copy of other articles of
+    the host and stays whole.  If not, the template's texts go, and the slots between template
+    tags remain that hold at least a quarter of the fullest one's text.
     """
     blocks = parse(page)[0]
     rest = [b for b in blocks if not b.dropped]
     marked = [b for b in rest if b.article]
     body = marked or rest
-    if not marked:
+    if marked:
+        own = [b for b in marked if _signed(_text_token(b)) not in lines]
+        body = own if 2 * sum(len(b.text) for b in own) >= sum(len(b.text) for b in marked) else marked
+    else:
         body = [b for b in body if _signed(_text_token(b)) not in texts] or body
         slot, slots = 0, []
         for b in body:
@@ -229,19 +234,19 @@ def extract(pages: DataFrame, support: float = SUPPORT) -> DataFrame:
     kinds = dict(pages.dtypes)
     rows = pages.select("page_id", "url", "html", host.alias("host"))
     found = written(templates(rows, support), workspace(spark))
-    tokens = found.agg(F.coalesce(F.sum(F.size("tags") + F.size("texts")), F.lit(0)).alias("n")).first().n
+    tokens = found.agg(F.coalesce(F.sum(F.size("tags") + F.size("texts") + F.size("lines")), F.lit(0)).alias("n")).first().n
     joined = rows.join(F.broadcast(found) if tokens <= BROADCAST_TOKENS else found, "host", "left")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known: dict[str, tuple[frozenset, frozenset]] = {}
+        known: dict[str, tuple[frozenset, frozenset, frozenset]] = {}
         for batch in batches:
             out = []
             for page, host_, k in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), range(len(batch)), strict=True):
                 if host_ not in known:
                     if len(known) > 10_000:
                         known.clear()
-                    known[host_] = tuple(frozenset(batch.column(c)[k].as_py() or ()) for c in (4, 5))
+                    known[host_] = tuple(frozenset(batch.column(c)[k].as_py() or ()) for c in (4, 5, 6))
                 out.append(main_text(page or "", *known[host_]))
             yield pa.record_batch([batch.column(0), batch.column(1), pa.array(out, pa.string()), pa.array([len(t) for t in out], pa.int64())], names=["page_id", "url", "text", "n_chars"])
 
-    return joined.select("page_id", "url", "html", "host", "tags", "texts").mapInArrow(run, f"page_id {kinds['page_id']}, url string, text string, n_chars long")
+    return joined.select("page_id", "url", "html", "host", "tags", "texts", "lines").mapInArrow(run, f"page_id {kinds['page_id']}, url string, text string, n_chars long")

@@ -62,3 +62,20 @@ def test_nulls_and_empty_table(spark):
     df = spark.createDataFrame([(1, None, None, 5), (None, "http://h/", "<p>a", 6), (1, None, None, 5)], "page_id long, url string, html string, host int")
     assert sorted((tuple(r) for r in h.extract(df).collect()), key=str) == sorted([(1, None, "", 0), (None, "http://h/", "a", 1), (1, None, "", 0)], key=str)
     assert h.extract(df.limit(0)).count() == 0
+
+
+def test_template_of_marked_articles(spark):
+    rng = random.Random(4)
+    word = lambda: "".join(rng.choice("abcdef") for _ in range(5))
+    rows, want = [], []
+    for k in range(12):
+        ps = [" ".join(word() for _ in range(rng.randint(20, 60))) for _ in range(rng.randint(1, 4))]
+        page = "<html><body><nav>Home</nav><article><h1>" + word() + "</h1>" + "".join(f"<p>{p}</p>" for p in ps) + "<p>Get our letter</p><div class=z><p>All rights kept</p></div></article><div class=e>x</div></body></html>"
+        rows.append((k, f"http://y.example/{k}", page))
+        want.append("\n".join([re.search("<h1>(.*)</h1>", page)[1], *ps]))
+    near = "<html><body><article><h1>T</h1>" + "".join(f"<p>{' '.join(word() for _ in range(30))}</p>" for _ in range(5)) + "<p>{}</p></article><footer>f</footer></body></html>"
+    for k in range(12, 20):
+        rows.append((k, f"http://z.example/{k}", near.format(word())))
+        want.append("\n".join(x for x in re.findall("<(?:p|h1)>(.*?)</", rows[-1][2])))
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    assert [r.text for r in h.extract(df).orderBy("page_id").collect()] == want
