@@ -63,3 +63,24 @@ def test_pruned_lists_are_diverse():
     while front:
         front = [int(x) for p in front for x in graph[p] if x >= 0 and int(x) not in seen and not seen.add(int(x))]
     assert len(seen) >= 1990
+
+
+def full_shard():
+    """8,192 clustered vectors, a quarter of them near copies of others."""
+    rng = np.random.default_rng(2)
+    v = rng.normal(size=(64, 64))[rng.integers(64, size=6144)] + 0.3 * rng.normal(size=(6144, 64))
+    near = v[rng.integers(len(v), size=2048)]
+    v = np.concatenate([v, near + 0.005 * rng.normal(size=near.shape)]).astype(np.float32)
+    return v[rng.permutation(len(v))]
+
+
+def test_recall_in_a_full_shard(spark):
+    v = full_shard()
+    assert len(v) == gs.POINTS_PER_SHARD
+    rows = [(k, x.tolist()) for k, x in enumerate(v)]
+    used = gs.usable(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), "vec_id", "embedding")
+    want = brute(rows, 40, 10)
+    got = answers(gs.search(gs.build_index(used, 1), used.where("vec_id % 40 = 0"), 1))
+    assert got.keys() == want.keys()
+    recall = np.mean([len({a for a, _ in got[q]} & {a for a, _ in want[q]}) / 10 for q in want])
+    assert recall >= 0.95
