@@ -15,7 +15,7 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import shards_for, ship, squeezed, workspace, written
@@ -108,9 +108,14 @@ def _probe_shard(probes: pd.DataFrame, index: pd.DataFrame) -> pd.DataFrame:
     return out
 
 
+def text_sha256(text: str) -> Column:
+    """The digest, in hex, of a text column after white space is squeezed."""
+    return F.sha2(F.encode(squeezed(F.col(text)), "UTF-8"), 256)
+
+
 def digested(docs: DataFrame) -> DataFrame:
     """doc_id, digest (32 bytes) of the text after white space is squeezed."""
-    return docs.select("doc_id", F.unhex(F.sha2(F.encode(squeezed(F.col("text")), "UTF-8"), 256)).alias("digest"))
+    return docs.select("doc_id", F.unhex(text_sha256("text")).alias("digest"))
 
 
 def _groups(rows: DataFrame, shards: int) -> DataFrame:

@@ -6,7 +6,7 @@ again as the next one's docs.  All but the last return the columns of documents.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from conceptbridge.llm import exact_dedup, jaccard_join, language, mixing, packing
@@ -26,9 +26,12 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document with the smallest id of each text."""
-    judged = exact_dedup.exact_dedup(docs)
-    return docs.join(judged.where("not kept").select("doc_id").distinct(), "doc_id", "left_anti").select(*docs.columns)
+    """Keeps one row of each text, of the document with the smallest id; one without an id only if no other has the text."""
+    kept = exact_dedup.exact_dedup(docs).where("kept").select(F.col("doc_id").alias("kept_id"), F.col("text_sha256").alias("kept_text")).distinct()
+    rows = docs.select("doc_id", exact_dedup.text_sha256("text").alias("sha"), "text", F.struct(*docs.columns).alias("row"))
+    found = rows.join(kept, F.col("doc_id").eqNullSafe(F.col("kept_id")) & (F.col("sha") == F.col("kept_text")), "left_semi")
+    first = F.row_number().over(Window.partitionBy("doc_id", "sha").orderBy("text"))
+    return found.withColumn("nth", first).where("nth = 1").select("row.*")
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

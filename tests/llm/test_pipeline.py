@@ -60,3 +60,10 @@ def test_awkward_documents(spark, tmp_path):
     assert "sequence_id" in out.columns and out.count() > 0
     helpers.awkward(spark).limit(0).write.parquet(str(tmp_path / "none/documents.parquet"))
     assert cp.run(spark, str(tmp_path / "none")).count() == 0
+
+
+def test_one_row_of_each_text_is_kept(spark, sf):
+    df = helpers.docs(spark, [(1, "a b"), (1, "a b"), (1, "a  b"), (None, "a b"), (None, "b"), (None, "b"), (2, "c"), (3, "c"), (2, "d"), (3, "a b"), (3, "e")])
+    out = cp.drop_exact_copies(spark, df, sf)
+    assert out.schema == df.schema
+    assert sorted(((r.doc_id, " ".join(r.text.split())) for r in out.collect()), key=str) == [(1, "a b"), (2, "c"), (2, "d"), (3, "e"), (None, "b")]
