@@ -42,13 +42,31 @@ class Automaton:
     words: int
 
 
+def _steps(glob: str, in_host: bool) -> list[tuple[list[int], list[int]]]:
+    """For each position of a glob: the bytes that enter it, and those that hold it."""
+    every = [b for b in range(256) if not (in_host and b == ord("/"))]
+    steps: list[tuple[list[int], list[int]]] = []
+    for c in glob:
+        if c == "*":
+            steps[-1] = (steps[-1][0], every)
+        elif c == "?":
+            steps.append(([b for b in every if not 128 <= b < 192], list(range(128, 192))))
+        else:
+            steps += [([b], []) for b in c.encode()]
+    return steps
+
+
 def compile_rules(rules: tuple) -> Automaton:
     """Rules as globs: a wildcard over host bytes, then ".host" and the path's beginning.
 
     Bit 0 of a rule is its wildcard, which holds on any byte but "/", so subdomains match
-    and a path can't pass for a host; one more bit stands for each byte after it.
+    and a path can't pass for a host; one more bit stands for each byte after it.  "*" in a rule
+    fits any characters and "?" one, in the host none that is "/": the bit before "*" holds on
+    any byte, that of "?" is entered by a character's first byte and holds on its others.
     """
-    globs = [f".{host}{path}".encode() for _, host, path in rules]
+    if wild := [path for _, _, path in rules if path[:1] in ("*", "?")]:
+        raise ValueError(f"paths start with a slash, not with a wildcard: {wild}")
+    globs = [_steps(f".{host}", True) + _steps(path, False) for _, host, path in rules]
     words = max(1, -(-sum(len(g) + 1 for g in globs) // 64))
     move, stay = np.zeros((256, words), np.uint64), np.zeros((256, words), np.uint64)
     start, accept, finals, at = np.zeros(words, np.uint64), np.zeros(words, np.uint64), [], 0
@@ -58,9 +76,10 @@ def compile_rules(rules: tuple) -> Automaton:
         start[w] |= bit
         stay[:, w] |= bit
         stay[ord("/"), w] &= ~bit
-        for k, byte in enumerate(g, 1):
+        for k, (enter, hold) in enumerate(g, 1):
             w, bit = one(at + k)
-            move[byte, w] |= bit
+            move[enter, w] |= bit
+            stay[hold, w] |= bit
         accept[w] |= bit
         finals.append(((at + len(g)) // 64, (at + len(g)) % 64))
         at += len(g) + 1

@@ -1,4 +1,5 @@
 import random
+import re
 from collections import defaultdict
 
 from conceptbridge.llm import mixing, url_filter
@@ -98,3 +99,15 @@ def test_rules_over_several_words(spark):
     fits = url_filter.scan(automaton, [f".{h}{p}".encode() for h, p in urls])
     for (h, p), row in zip(urls, fits, strict=True):
         assert list(row) == [(h == rh or h.endswith("." + rh)) and p.startswith(rp) for _, rh, rp in rules]
+
+
+def test_wildcards_in_rules(spark):
+    as_regex = lambda g, any_: "".join(any_ + "*" if c == "*" else any_ if c == "?" else re.escape(c) for c in g)
+    rng = random.Random(7)
+    some = lambda letters, n: "".join(rng.choice(letters) for _ in range(rng.randint(1, n)))
+    rules = [("block", "example.com", "/*/ads/"), ("block", "*", "/a?*b"), *(("block", some("ab.*?", 5), "/" + some("abé/*?", 6)) for _ in range(60))]
+    urls = [("example.com", "/x/y/ads/1"), ("x.example.com", "/ads/"), *((some("ab.", 6), "/" + some("abé/", 8)) for _ in range(800))]
+    fits = url_filter.scan(url_filter.compile_rules(tuple(rules)), [f".{h}{p}".encode() for h, p in urls])
+    assert fits[0, 0] and not fits[1, 0]
+    for (h, p), row in zip(urls, fits, strict=True):
+        assert list(row) == [bool(re.match(f"[^/]*\\.{as_regex(rh, '[^/]')}{as_regex(rp, '.')}", f".{h}{p}", re.S)) for _, rh, rp in rules], (h, p)
