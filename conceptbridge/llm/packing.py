@@ -60,9 +60,6 @@ def pack(lengths: list[int], most: int = CAPACITY) -> list[list[tuple[int, int,
             passed.append((load, k))
             if widest is None or room[k] > room[widest[1]]:
                 widest = (load, k)
-            if len(passed) >= 64:  # costs rise with fill, so little room is left behind the first
-                k = -1
-                break
         else:
             k = -1
         if k < 0:

@@ -101,3 +101,10 @@ def test_blocks_of_any_size_and_real_files(spark, tmp_path):
         blocks = token_counts.read_flat_files(spark, str(tmp_path), size)
         got = token_counts.count_tokens(token_counts.scan_blocks(blocks)).collect()
         assert sorted((r.file.rsplit("/", 1)[1], r.ordinal, r.start, r.n_tokens) for r in got) == sorted(want)
+
+
+def test_no_document_is_cut_while_a_sequence_has_room():
+    lengths = [3000] + [1000] * 280 + [500] + [48] * 152 + [20]  # 500 fits beside 3,000 only, which costs more than the 70 others
+    assert sum(lengths) == 71 * packing.CAPACITY
+    pieces = [x for s in packing.pack(lengths) for x in s]
+    assert sorted(pieces) == [(d, 0, n) for d, n in enumerate(lengths)]
