@@ -16,16 +16,19 @@ with the band; a document near a band's end takes part in the next as well.
 The shared order puts parts made only of very frequent shingles last.  These shingles are found by counting
 (see frequent_shingles); there are at most 1 / share times as many as a mean document has.
 
-Equal sets are collapsed first.  The documents of a meeting are linked to its pivot, the one
-whose parts meet others most (in a group of edited copies: the least edited), verified, and
-joined to components; only meetings that still hold several components are compared in
-pairs, large ones in tiles of packed sketches that give out only what may be similar.  That
-loses no link between components and spares a group of n near copies its n * n pairs.
+All joins run over distinct sets, named by a 64-bit print.  The sets of a meeting are linked to its
+pivot, the one whose parts meet others most (in a group of edited copies: the least edited),
+verified, and joined to components.  Two sets that meet stand around one pivot, so what is left
+to compare are the pivots' circles that still hold several components.  Large circles are cut
+into tiles.  A first pass over tiles of packed sketches names the sets that may be similar to one of another
+component; a second compares the whole sets of those, and gives out links that join components
+in the tile, fewer than its sets.  That loses no link between components, and neither a group of n
+near copies nor one of n that just fail gives out n * n pairs.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -33,16 +36,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import shingles
-from .common import release, ship, workspace, written
+from .common import ship, workspace, written
 from .components import connected_components
 
 THRESHOLD_PERCENT = 75
-BAND_FACTOR = 8
+BAND_FACTOR = 64
 DENSE_FROM = 64
 SPARE = 8
 FREQUENT_SHARE = 0.001
 SALTS = 32
-SMALL_MEETING, TILE = 16, 512
+#: Sets, and their shingles, in a block of a tile (which has two).
+TILE, TILE_SHINGLES = 2048, 2_000_000
 #: Ids that a join may broadcast (8 bytes each); above, it shuffles.
 BROADCAST_IDS = 1_000_000
 
@@ -124,16 +128,24 @@ def may_be_similar(n_a: int, sk_a: np.ndarray, n_b: np.ndarray, sk_b: np.ndarray
     return (100 * small >= percent * large) & (apart * (100 + percent) <= (100 - percent) * (n_a + n_b))
 
 
+def key_of(hashes: np.ndarray) -> int:
+    """A signed 64-bit print of a set; 0 for none."""
+    if not len(hashes):
+        return 0
+    both = np.bitwise_xor.reduce(hashes) ^ shingles.mixed(shingles.mixed(hashes).sum(dtype=np.uint64, keepdims=True) + np.uint64(len(hashes)))[0]
+    return int(np.uint64(both).view(np.int64))
+
+
 def survey(docs: DataFrame, share: float = FREQUENT_SHARE, width: int = shingles.WIDTH) -> DataFrame:
-    """One pass over the texts that gives two kinds of rows.
+    """One pass over the texts (doc_id, text_hash, text) that gives two kinds of rows.
 
-    For each document: doc_id, n_shingles, a 128-bit print of its set, and its sketch.  For each
+    For each document: doc_id, text_hash, n_shingles, the key of its set, and its sketch.  For each
     chunk of documents: hash and n of the shingles that at least half the share of the chunk's
     documents hold (three at least).  Summed, no more than 2 * sum(n_shingles) / (share * documents)
     of these can reach the share, whatever the number of documents.
     """
     ship(docs.sparkSession)
-    names = ["doc_id", "n_shingles", "print_a", "print_b", "sketch", "hash", "n"]
+    names = ["doc_id", "text_hash", "n_shingles", "key", "sketch", "hash", "n"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
@@ -146,76 +158,80 @@ def survey(docs: DataFrame, share: float = FREQUENT_SHARE, width: int = shingles
             return pa.record_batch([*none, pa.array(hashes[often].view(np.int64)), pa.array(n[often].astype(np.int64))], names=names)
 
         for batch in batches:
-            sets = [shingles.shingle_set(t, width) for t in batch.column(1).to_pylist()]
-            words = [(int(np.bitwise_xor.reduce(s)), int(shingles.mixed(s).sum(dtype=np.uint64))) if len(s) else (0, 0) for s in sets]
-            cols = [pa.array(np.array([w[k] for w in words], np.uint64).view(np.int64)) for k in (0, 1)]
-            none = [pa.nulls(len(sets), pa.int64())] * 2
-            yield pa.record_batch([batch.column(0), pa.array([len(s) for s in sets], pa.int64()), *cols, pa.array([sketch(s) for s in sets], pa.binary()), *none], names=names)
-            held += sets
-            docs_held, hashes_held = docs_held + len(sets), hashes_held + sum(map(len, sets))
-            if hashes_held >= 4_000_000:
-                yield report()
-                held, docs_held, hashes_held = [], 0, 0
+            for some in (batch.slice(k, 512) for k in range(0, len(batch), 512)):
+                sets = [shingles.shingle_set(t, width) for t in some.column(2).to_pylist()]
+                none = [pa.nulls(len(sets), pa.int64())] * 2
+                yield pa.record_batch([some.column(0), some.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array([key_of(s) for s in sets], pa.int64()), pa.array([sketch(s) for s in sets], pa.binary()), *none], names=names)
+                held += sets
+                docs_held, hashes_held = docs_held + len(sets), hashes_held + sum(map(len, sets))
+                if hashes_held >= 2_000_000:
+                    yield report()
+                    held, docs_held, hashes_held = [], 0, 0
         if held:
             yield report()
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_shingles long, print_a long, print_b long, sketch binary, hash long, n long")
+    return docs.select("doc_id", "text_hash", "text").mapInArrow(run, "doc_id long, text_hash long, n_shingles long, key long, sketch binary, hash long, n long")
 
 
 def meetings(docs: DataFrame, frequent: np.ndarray, percent: int = THRESHOLD_PERCENT, width: int = shingles.WIDTH) -> DataFrame:
-    """print, hot, doc_id: the parts on which documents may meet."""
+    """print, salt, key: the parts on which the sets of docs' texts may meet; parts of frequent shingles have a salt."""
     ship(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(frequent)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids, prints, hots, sizes = [], [], [], []
-            for i, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                hashes = shingles.shingle_set(text, width)
-                if widest_difference(len(hashes), percent) == 0:
-                    continue  # only an equal set is similar, and those are collapsed
-                for band in bands(len(hashes), percent):
-                    p, h = emitted(hashes, band, shared.value, percent)
-                    prints.append(p)
-                    hots.append(h)
-                    ids.append(np.full(len(p), i, np.int64))
-            if ids:
-                yield pa.record_batch([pa.array(np.concatenate(prints).view(np.int64)), pa.array(np.concatenate(hots)), pa.array(np.concatenate(ids))], names=["print", "hot", "doc_id"])
-
-    return docs.select("doc_id", "text").mapInArrow(run, "print long, hot boolean, doc_id long")
+            for some in (batch.slice(k, 512) for k in range(0, len(batch), 512)):
+                keys, prints, salts = [], [], []
+                for text in some.column(0).to_pylist():
+                    hashes = shingles.shingle_set(text, width)
+                    if widest_difference(len(hashes), percent) == 0:
+                        continue  # only an equal set is similar, and those are one
+                    key = key_of(hashes)
+                    for band in bands(len(hashes), percent):
+                        p, h = emitted(hashes, band, shared.value, percent)
+                        prints.append(p)
+                        salts.append(np.where(h, 1 + key % SALTS, 0).astype(np.int8))
+                        keys.append(np.full(len(p), key, np.int64))
+                if keys:
+                    yield pa.record_batch([pa.array(np.concatenate(prints).view(np.int64)), pa.array(np.concatenate(salts)), pa.array(np.concatenate(keys))], names=["print", "salt", "key"])
+
+    return docs.select("text").mapInArrow(run, "print long, salt byte, key long")
 
 
 def _met(rows: DataFrame) -> DataFrame:
-    """print, doc_id of the meetings of two documents or more.
+    """print, key, distinct, of the meetings of two sets or more.
 
-    Partitions are sorted by part and read as a stream.  Parts of frequent shingles are dealt
-    out by document too, so that none is a bottleneck, and pass as they are.
+    Partitions are sorted and read as a stream.  Parts of frequent shingles are dealt
+    out by set too, so that none is a bottleneck, and pass as they are.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, waiting = None, None  # waiting: the last row, while it is alone
+        last, last_key, waiting = None, None, None  # waiting: the last row, while it is alone
         for batch in batches:
             p, s, d = (batch.column(k).to_numpy() for k in range(3))
             if not len(p):
                 continue
-            fresh = np.concatenate(([p[0] != last], p[1:] != p[:-1])) if last is not None else np.concatenate(([True], p[1:] != p[:-1]))
+            again = np.concatenate(([p[0] == last and d[0] == last_key], (p[1:] == p[:-1]) & (d[1:] == d[:-1])))
+            p, s, d = p[~again], s[~again], d[~again]
+            if not len(p):
+                continue
+            fresh = np.concatenate(([last is None or p[0] != last], p[1:] != p[:-1]))
             alone = fresh & np.concatenate((fresh[1:], [True])) & (s == 0)
             out = [(p[~alone], d[~alone])]
             if waiting is not None and not fresh[0]:
                 out.append(waiting)
             waiting = (p[-1:], d[-1:]) if alone[-1] else None
-            last = p[-1]
+            last, last_key = p[-1], d[-1]
             cols = [np.concatenate([o[k] for o in out]) for k in (0, 1)]
             if len(cols[0]):
-                yield pa.record_batch([pa.array(c) for c in cols], names=["print", "doc_id"])
+                yield pa.record_batch([pa.array(c) for c in cols], names=["print", "key"])
 
-    salted = rows.withColumn("salt", F.when(F.col("hot"), F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)) + 1).otherwise(F.lit(0)).cast("long"))
-    dealt = salted.select("print", "salt", "doc_id").repartition("print", "salt").sortWithinPartitions("print", "salt")
-    return dealt.mapInArrow(run, "print long, doc_id long")
+    dealt = rows.repartition("print", "salt").sortWithinPartitions("print", "salt", "key")
+    return dealt.mapInArrow(run, "print long, key long")
 
 
-def _sketched(pairs: DataFrame, sketches: DataFrame, percent: int) -> DataFrame:
-    """The pairs (a, b) that sizes and sketches leave."""
+def _sketched(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) of keys that sizes and sketches leave."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -226,40 +242,49 @@ def _sketched(pairs: DataFrame, sketches: DataFrame, percent: int) -> DataFrame:
                 keep.append(bool(may_be_similar(n_a, folded(x, words), np.int64(n_b), folded(y, words), percent)))
             yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
 
-    side = lambda c: sketches.select(F.col("head").alias(c), F.col("n_shingles").alias(f"n_{c}"), F.col("sketch").alias(f"s_{c}"))
+    side = lambda c: sets.select(F.col("key").alias(c), F.col("n_shingles").alias(f"n_{c}"), F.col("sketch").alias(f"s_{c}"))
     sizes = pairs.join(side("a").drop("s_a"), "a").join(side("b"), "b").where(100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b"))
     full = sizes.join(side("a").drop("n_a"), "a")
     return full.select("a", "b", "n_a", "n_b", "s_a", "s_b").mapInArrow(run, "a long, b long")
 
 
-def verified(pairs: DataFrame, docs: DataFrame, percent: int = THRESHOLD_PERCENT, width: int = shingles.WIDTH) -> DataFrame:
-    """The distinct pairs (a, b) whose whole sets are similar: percent * union <= 100 * intersection."""
-    ids = written(pairs, workspace(pairs.sparkSession))
-    wanted = written(ids.select(F.col("a").alias("id")).union(ids.select(F.col("b").alias("id"))).distinct(), workspace(pairs.sparkSession))
+def similar(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
+    """Whether percent * union <= 100 * intersection, of whole sets."""
+    small, large = (x, y) if len(x) <= len(y) else (y, x)
+    if 100 * len(small) < percent * len(large):
+        return False
+    both = int(_in(small, large).sum())
+    return 100 * both >= percent * (len(x) + len(y) - both)
+
+
+def whole_sets(keys: DataFrame, sets: DataFrame, docs: DataFrame, width: int) -> DataFrame:
+    """key, hashes: the whole set of each key, from the texts of the documents that stand for them."""
+    wanted = written(sets.join(keys.distinct(), "key", "left_semi").select(F.col("head").alias("id")).distinct(), workspace(docs.sparkSession))
     if wanted.count() <= BROADCAST_IDS:
         wanted = F.broadcast(wanted)
 
-    def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield pa.record_batch([batch.column(0), pa.array([shingles.shingle_set(t, width).tobytes() for t in batch.column(1).to_pylist()], pa.binary())], names=["id", "set"])
+            for some in (batch.slice(k, 512) for k in range(0, len(batch), 512)):
+                found = [shingles.shingle_set(t, width) for t in some.column(0).to_pylist()]
+                yield pa.record_batch([pa.array([key_of(s) for s in found], pa.int64()), pa.array([s.tobytes() for s in found], pa.binary())], names=["key", "hashes"])
+
+    known = docs.join(wanted, docs.doc_id.eqNullSafe(wanted.id), "left_semi").select("text").mapInArrow(run, "key long, hashes binary")
+    return written(known, workspace(docs.sparkSession))
+
+
+def verified(pairs: DataFrame, sets: DataFrame, docs: DataFrame, percent: int = THRESHOLD_PERCENT, width: int = shingles.WIDTH) -> DataFrame:
+    """The pairs (a, b) whose whole sets are similar."""
+    ids = written(pairs, workspace(pairs.sparkSession))
+    known = whole_sets(ids.select(F.col("a").alias("key")).union(ids.select(F.col("b").alias("key"))), sets, docs, width)
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keep = []
-            for x, y in zip(batch.column(2), batch.column(3), strict=True):
-                x, y = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
-                small, large = (x, y) if len(x) <= len(y) else (y, x)
-                if 100 * len(small) < percent * len(large):
-                    keep.append(False)
-                    continue
-                both = int(_in(small, large).sum())
-                keep.append(100 * both >= percent * (len(x) + len(y) - both))
+            keep = [similar(np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64), percent) for x, y in zip(batch.column(2), batch.column(3), strict=True)]
             yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
 
-    known = docs.join(wanted, docs.doc_id == wanted.id, "left_semi").select("doc_id", "text").mapInArrow(sets, "id long, set binary")
-    known = written(known, workspace(pairs.sparkSession))
-    left = ids.join(known.select(F.col("id").alias("b"), F.col("set").alias("set_b")), "b")
-    full = left.join(known.select(F.col("id").alias("a"), F.col("set").alias("set_a")), "a")
+    left = ids.join(known.select(F.col("key").alias("b"), F.col("hashes").alias("set_b")), "b")
+    full = left.join(known.select(F.col("key").alias("a"), F.col("hashes").alias("set_a")), "a")
     return full.select("a", "b", "set_a", "set_b").mapInArrow(check, "a long, b long")
 
 
@@ -268,107 +293,158 @@ def near_duplicates(docs: DataFrame, percent: int = THRESHOLD_PERCENT, width: in
 
     Documents link when percent * |union| <= 100 * |intersection| of their sets of width-word
     shingles; component_id is the smallest doc_id reachable.  Texts without words (null ones
-    too) have n_shingles 0 and are alone.  Rows of one doc_id count as one document and must
-    agree in their text; rows with a null doc_id come back with component_id null.  An empty
-    table gives no rows; other columns are not read.
+    too) have n_shingles 0 and are alone.  Rows of one doc_id are one document: where their texts
+    differ, it has the links of each.  A row with a null doc_id links as any other and has the smallest
+    id that it reaches, null if there is none.  An empty table gives no rows; other columns are not read.
+    """
+    return _judged(docs, percent, width, share).select("doc_id", "n_shingles", "component_id")
+
+
+def row_classes(docs: DataFrame, percent: int = THRESHOLD_PERCENT, width: int = shingles.WIDTH, share: float = FREQUENT_SHARE) -> DataFrame:
+    """doc_id, text_hash, stays for every row of docs: of each class of similar texts, the row with the smallest doc_id stays.
+
+    Here texts alone link, so rows of one doc_id with texts that differ are judged each on its own.
+    A null doc_id comes last, ties go to the smallest xxhash64 of the text, and rows without words stay.
     """
+    return _judged(docs, percent, width, share).select("doc_id", "text_hash", "stays")
+
+
+def _judged(docs: DataFrame, percent: int, width: int, share: float) -> DataFrame:
+    """doc_id, text_hash, n_shingles, component_id, stays for every row of docs."""
     spark, where = docs.sparkSession, workspace(docs.sparkSession)
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    known = docs.where("doc_id is not null")
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_hash"), "text")
     seen = written(survey(docs, share, width), f"{where}/survey")
-    prints = seen.where("n_shingles is not null").drop("hash", "n")
-    full = prints.where("n_shingles > 0 and doc_id is not null")
-    by_set = ["n_shingles", "print_a", "print_b"]
-    classes = full.groupBy(*by_set).agg(F.min("doc_id").alias("head"))
-    heads = written(full.drop("sketch").join(classes, by_set).select("doc_id", "head", "n_shingles"), f"{where}/heads")
-    copies = heads.where("doc_id <> head").select(F.col("doc_id").alias("copy"), "head").distinct()
-    least = max(8.0, share * heads.count())
+    rows = seen.where("n_shingles is not null").select("doc_id", "text_hash", "n_shingles", "key")
+    full = rows.where("n_shingles > 0")
+    place = F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "text_hash")
+    sets = seen.where("n_shingles > 0").groupBy("key").agg(F.min(place).alias("place"), F.first("n_shingles").alias("n_shingles"), F.first("sketch").alias("sketch"), F.count(F.lit(1)).alias("rows"))
+    sets = written(sets.withColumn("head", F.col("place.doc_id")), f"{where}/sets")
+    total = sets.agg(F.coalesce(F.sum("rows"), F.lit(0)).alias("n"), F.count(F.lit(1)).alias("sets")).first()
+    least = max(8.0, share * total.n)
     often = seen.where("hash is not null").groupBy("hash").agg(F.sum("n").alias("n")).where(F.col("n") >= F.lit(least)).select("hash").toPandas()
     frequent = np.sort(often["hash"].to_numpy(np.int64).view(np.uint64)) if len(often) else np.zeros(0, np.uint64)
-    met = written(_met(meetings(known, frequent, percent, width)), f"{where}/met")
-    release(spark)
-    own = met.join(copies, F.col("doc_id") == F.col("copy"), "left").select("print", F.coalesce("head", "doc_id").alias("doc_id")).distinct()
-    sizes = heads.where("doc_id = head").select("head", "n_shingles").distinct()
+    met = written(_met(meetings(_heads(docs, full, sets, total.n - total.sets), frequent, percent, width)), f"{where}/met")
     # a similar set has percent of the shingles at least, and so its k
     fewest = F.floor(F.floor((F.col("n_shingles") * percent + 99) / 100) / SPARE) + 1
     meet = F.col("met") / (F.floor(F.col("n_shingles") * (100 - percent) / percent) + 1 + F.floor(F.col("n_shingles") / SPARE))
-    scores = own.groupBy("doc_id").agg(F.count(F.lit(1)).alias("met")).join(sizes, F.col("doc_id") == F.col("head")).where(F.col("met") >= fewest).select("doc_id", "n_shingles", meet.alias("score"))
-    ranked = written(own.join(scores, "doc_id").select("print", "doc_id", "n_shingles", "score"), f"{where}/ranked")
-    pivots = ranked.groupBy("print").agg(F.max(F.struct("score", -F.col("doc_id"))).alias("top"), F.count(F.lit(1)).alias("df")).where("df > 1")
-    pivots = pivots.select("print", (-F.col("top.col2")).alias("pivot"))
-    stars = ranked.join(pivots, "print").where("doc_id <> pivot").select(F.least("pivot", "doc_id").alias("a"), F.greatest("pivot", "doc_id").alias("b")).distinct()
-    sketches = full.join(copies, F.col("doc_id") == F.col("copy"), "left_anti").select(F.col("doc_id").alias("head"), "n_shingles", "sketch")
-    links = written(verified(_sketched(stars, sketches, percent), known, percent, width), f"{where}/links")
-    first = connected_components(links)
-    release(spark)
-    rest = _apart(ranked, sketches, first, where, percent)
-    more = written(verified(rest, known, percent, width), f"{where}/more")
-    final = first if more.isEmpty() else connected_components(links.union(more))
-    labels = heads.join(final, F.col("head") == F.col("node"), "left").select("doc_id", "n_shingles", F.coalesce("component", "head").alias("component_id"))
-    alone = prints.where("n_shingles = 0 or doc_id is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
-    return labels.union(alone)
-
-
-def _apart(ranked: DataFrame, sketches: DataFrame, first: DataFrame, where: str, percent: int) -> DataFrame:
-    """Pairs that meet, lie in different components, and that sizes and sketches leave.
-
-    Parts with the same documents make one meeting.  Meetings up to SMALL_MEETING are joined
-    with themselves; larger ones are cut into tiles.
-    """
-    labelled = ranked.join(first, F.col("doc_id") == F.col("node"), "left").select("print", "doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component"))
-    labelled = written(labelled, f"{where}/labelled")
-    group = labelled.groupBy("print").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("df"), F.bit_xor(F.xxhash64("doc_id")).alias("members"))
-    group = group.where("lo < hi and df > 2").select("print", "df", "members")
-    apart = labelled.join(group, "print").select("members", "df", "doc_id", "component", "n_shingles").distinct()
-    apart = written(apart, f"{where}/apart")
-    few = apart.where(F.col("df") <= SMALL_MEETING)
-    x, y = few.alias("x"), few.alias("y")
-    near = (F.col("x.doc_id") < F.col("y.doc_id")) & (F.col("x.component") != F.col("y.component")) & (100 * F.least("x.n_shingles", "y.n_shingles") >= percent * F.greatest("x.n_shingles", "y.n_shingles"))
-    same = (F.col("x.members") == F.col("y.members")) & (F.col("x.df") == F.col("y.df"))
-    pairs = x.join(y, same & near).select(F.col("x.doc_id").alias("a"), F.col("y.doc_id").alias("b")).distinct()
-    many = apart.where(F.col("df") > SMALL_MEETING).join(sketches.select(F.col("head").alias("doc_id"), "sketch"), "doc_id")
-    return _sketched(pairs, sketches, percent).union(_tiles(many, percent)).distinct()
-
-
-def _tiles(rows: DataFrame, percent: int) -> DataFrame:
-    """Possibly similar pairs of large meetings: documents are dealt into blocks, and each two blocks make a tile.
-
-    A tile holds two blocks of about TILE documents, so no meeting is in one task.
+    scores = met.groupBy("key").agg(F.count(F.lit(1)).alias("met")).join(sets.select("key", "n_shingles"), "key").where(F.col("met") >= fewest).select("key", meet.alias("score"))
+    ranked = written(met.join(scores, "key").select("print", "key", "score"), f"{where}/ranked")
+    pivots = ranked.groupBy("print").agg(F.max(F.struct("score", "key")).alias("top"), F.count(F.lit(1)).alias("df")).where("df > 1").select("print", F.col("top.key").alias("pivot"))
+    circles = written(ranked.join(pivots, "print").select("pivot", "key").distinct(), f"{where}/circles")
+    stars = circles.where("key <> pivot").select(F.least("pivot", "key").alias("a"), F.greatest("pivot", "key").alias("b")).distinct()
+    links = written(verified(_sketched(stars, sets, percent), sets, docs, percent, width), f"{where}/links")
+    final = connected_components(links)
+    more = written(_apart(circles, sets, final, docs, percent, width), f"{where}/more")
+    if not more.isEmpty():
+        links = links.union(more)
+        final = connected_components(links)
+    shared = full.where("doc_id is not null").groupBy("doc_id").agg(F.min("key").alias("lo"), F.max("key").alias("hi")).where("lo < hi")
+    shared = written(full.join(shared, "doc_id").where("key > lo").select(F.col("lo").alias("a"), F.col("key").alias("b")).distinct(), f"{where}/shared")
+    by_id = final if shared.isEmpty() else connected_components(links.union(shared))
+    firsts = lambda of, value: of.join(sets, of.node == sets.key).groupBy("component").agg(F.min(value).alias("least"))
+    named = sets.select("key", "place", "head").join(by_id.join(firsts(by_id, F.col("head")), "component").select(F.col("node").alias("key"), F.col("least").alias("reach")), "key", "left")
+    named = named.join(final.join(firsts(final, F.col("place")), "component").select(F.col("node").alias("key"), F.col("least").alias("first")), "key", "left")
+    # a set without links reaches its own rows; one that no id reaches has none
+    named = named.select("key", F.coalesce("reach", "head").alias("component_id"), F.coalesce("first", "place").alias("first"))
+    some = full.join(named, "key").select("doc_id", "text_hash", "n_shingles", "component_id", place.eqNullSafe(F.col("first")).alias("stays"))
+    none = rows.where("n_shingles = 0").select("doc_id", "text_hash", "n_shingles", F.col("doc_id").alias("component_id"), F.lit(True).alias("stays"))
+    return some.union(none)
+
+
+def _heads(docs: DataFrame, full: DataFrame, sets: DataFrame, copies: int) -> DataFrame:
+    """docs without most rows whose set another row stands for; all of them where the ids are too many to broadcast (it only spares work)."""
+    if not 0 < copies <= BROADCAST_IDS:
+        return docs
+    heads = sets.select(F.col("head").alias("doc_id"))
+    ids = full.join(sets.select("key", "head"), "key").where("doc_id <> head").select("doc_id").distinct().join(heads, "doc_id", "left_anti")
+    return docs.join(F.broadcast(ids), "doc_id", "left_anti")
+
+
+def _apart(circles: DataFrame, sets: DataFrame, first: DataFrame, docs: DataFrame, percent: int, width: int) -> DataFrame:
+    """Links (a, b) between the components that circles still hold: fewer than sets in each tile."""
+    where = workspace(docs.sparkSession)
+    labelled = circles.join(first, circles.key == first.node, "left").select("pivot", "key", F.coalesce("component", "key").alias("component"))
+    labelled = labelled.join(sets.select("key", "n_shingles"), "key")
+    group = labelled.groupBy("pivot").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("df"), F.sum("n_shingles").alias("mass"))
+    group = group.where("lo < hi and df > 2").select("pivot", F.greatest(F.ceil(F.col("df") / TILE), F.ceil(F.col("mass") / TILE_SHINGLES)).alias("blocks"))
+    apart = written(labelled.join(group, "pivot").select("pivot", "blocks", "key", "component", "n_shingles"), f"{where}/apart")
+    near = _tiles(apart.join(sets.select("key", "sketch"), "key").withColumnRenamed("sketch", "body"), lambda *x: _possible(*x, percent), "pivot long, key long, component long, n_shingles long")
+    near = written(near.distinct(), f"{where}/near")
+    if near.isEmpty():
+        return near.select(F.col("key").alias("a"), F.col("key").alias("b")).limit(0)
+    again = near.groupBy("pivot").agg(F.greatest(F.ceil(F.count(F.lit(1)) / TILE), F.ceil(F.sum("n_shingles") / TILE_SHINGLES)).alias("blocks"))
+    bodies = whole_sets(near.select("key"), sets, docs, width).withColumnRenamed("hashes", "body")
+    return _tiles(near.join(again, "pivot").join(bodies, "key"), lambda *x: _joining(*x, percent), "a long, b long")
+
+
+def _sides(keys: np.ndarray, comps: np.ndarray, side: np.ndarray, sizes: np.ndarray, sketches: list[np.ndarray], percent: int) -> Iterator[tuple[int, np.ndarray]]:
+    """For each set of a tile's first block: the sets of the second that sizes and sketches leave, of other components."""
+    words = min(map(len, sketches))
+    sk = np.stack([folded(x, words) for x in sketches])
+    a_at, b_at = np.flatnonzero(side != 1), np.flatnonzero(side != 0)
+    for i in a_at:
+        at = b_at[(comps[b_at] != comps[i]) & ((keys[b_at] > keys[i]) | (side[b_at] == 1))]
+        if len(at):
+            yield i, at[may_be_similar(sizes[i], sk[i], sizes[at], sk[at], percent)]
+
+
+def _possible(pivot: int, keys: np.ndarray, comps: np.ndarray, side: np.ndarray, sizes: np.ndarray, bodies: list[np.ndarray], percent: int) -> list[np.ndarray]:
+    """The sets of a tile (bodies: sketches) that may be similar to one of another component."""
+    named = np.zeros(len(keys), bool)
+    for i, at in _sides(keys, comps, side, sizes, bodies, percent):
+        named[at] = True
+        named[i] |= len(at) > 0
+    return [np.full(int(named.sum()), pivot), keys[named], comps[named], sizes[named]]
+
+
+def _joining(pivot: int, keys: np.ndarray, comps: np.ndarray, side: np.ndarray, sizes: np.ndarray, bodies: list[np.ndarray], percent: int) -> list[np.ndarray]:
+    """Links of similar sets of a tile (bodies: whole sets) that join components not joined before."""
+    root = {int(c): int(c) for c in comps}
+
+    def find(c: int) -> int:
+        while root[c] != c:
+            root[c] = c = root[root[c]]
+        return c
+
+    links = []
+    sketches = [np.frombuffer(sketch(b), np.uint64) for b in bodies]
+    for i, at in _sides(keys, comps, side, sizes, sketches, percent):
+        for j in at.tolist():
+            x, y = find(int(comps[i])), find(int(comps[j]))
+            if x != y and similar(bodies[i], bodies[j], percent):
+                root[max(x, y)] = min(x, y)
+                links.append((min(keys[i], keys[j]), max(keys[i], keys[j])))
+    return [np.array([x[k] for x in links], np.int64) for k in (0, 1)]
+
+
+def _tiles(rows: DataFrame, compare: Callable, schema: str) -> DataFrame:
+    """compare() on each two blocks of each pivot's circle; rows: pivot, blocks, key, component, n_shingles, body.
+
+    Sets are dealt into blocks by key, so no circle is in one task.
     """
+    names = [f.split()[0] for f in schema.split(", ")]
 
-    def compare(tile: list) -> pa.RecordBatch | None:
-        side, ids, comps, sizes = (np.array([r[k] for r in tile]) for k in range(4))
-        packed = [np.frombuffer(r[4], np.uint64) for r in tile]
-        words = min(map(len, packed))
-        sk = np.stack([folded(x, words) for x in packed])
-        a_at, b_at = np.flatnonzero(side != 1), np.flatnonzero(side != 0)
-        out_a, out_b = [], []
-        for i in a_at:
-            at = b_at[(comps[b_at] != comps[i]) & ((ids[b_at] > ids[i]) | (side[b_at] == 1))]
-            if len(at):
-                at = at[may_be_similar(sizes[i], sk[i], sizes[at], sk[at], percent)]
-                out_a.append(np.minimum(ids[i], ids[at]))
-                out_b.append(np.maximum(ids[i], ids[at]))
-        if out_a:
-            return pa.record_batch([pa.array(np.concatenate(o)) for o in (out_a, out_b)], names=["a", "b"])
-        return None
+    def compared(key: tuple, tile: list) -> pa.RecordBatch | None:
+        ordered = sorted({r[1]: r for r in tile}.values(), key=lambda r: r[1])  # a set once
+        side, keys, comps, sizes = (np.array([r[k] for r in ordered]) for k in range(4))
+        out = compare(key[0], keys, comps, side, sizes, [np.frombuffer(r[4], np.uint64) for r in ordered])
+        return pa.record_batch([pa.array(c.astype(np.int64)) for c in out], names=names) if len(out[0]) else None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tile: list = []
-        key = None
+        key: tuple | None = None
         for batch in batches:
-            cols = [batch.column(k).to_pylist() for k in range(9)]
-            for row in zip(*cols, strict=True):
-                if row[:4] != key:
-                    if len(tile) > 1 and (got := compare(tile)) is not None:
-                        yield got
-                    key, tile = row[:4], []
-                tile.append(row[4:])
-        if len(tile) > 1 and (got := compare(tile)) is not None:
+            for some in (batch.slice(k, 512) for k in range(0, len(batch), 512)):
+                for row in zip(*(some.column(k).to_pylist() for k in range(8)), strict=True):
+                    if row[:3] != key:
+                        if len(tile) > 1 and (got := compared(key, tile)) is not None:
+                            yield got
+                        key, tile = row[:3], []
+                    tile.append(row[3:])
+        if len(tile) > 1 and (got := compared(key, tile)) is not None:
             yield got
 
-    blocks = F.ceil(F.col("df") / TILE)
-    dealt = rows.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("doc_id"), F.col("blocks"))).withColumn("other", F.explode(F.expr("sequence(0L, blocks - 1)")))
-    tiles = dealt.select("members", "df", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), F.expr("case when own = other then 2 when own < other then 0 else 1 end").alias("side"), "doc_id", "component", "n_shingles", "sketch")
-    keys = ["members", "df", "i", "j"]
-    return tiles.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, "a long, b long")
+    dealt = rows.withColumn("own", F.pmod(F.xxhash64("key"), F.col("blocks"))).withColumn("other", F.explode(F.expr("sequence(0L, blocks - 1)")))
+    tiles = dealt.select("pivot", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), F.expr("case when own = other then 2 when own < other then 0 else 1 end").alias("side"), "key", "component", "n_shingles", "body")
+    keys = ["pivot", "i", "j"]
+    return tiles.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, schema)

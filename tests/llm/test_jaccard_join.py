@@ -108,7 +108,7 @@ def test_parts_that_differ_bound_the_difference():
     rng = np.random.default_rng(9)
     a = np.unique(rng.integers(0, 2**63, 300).astype(np.uint64))
     b = np.unique(np.concatenate((a[20:], rng.integers(0, 2**63, 15).astype(np.uint64))))
-    pa, pb = (set(jj.parts(s, 2, np.zeros(0, np.uint64))[0].tolist()) for s in (a, b))
+    pa, pb = (set(jj.parts(s, 1, np.zeros(0, np.uint64))[0].tolist()) for s in (a, b))
     assert max(len(pa - pb), len(pb - pa)) <= len(np.setxor1d(a, b))
 
 
