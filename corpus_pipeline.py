@@ -35,9 +35,15 @@ def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document with the smallest id of each near-duplicate class."""
-    classes = jaccard_join.near_duplicates(docs)
-    return docs.join(classes.where("doc_id <> component_id").select("doc_id").distinct(), "doc_id", "left_anti").select(*docs.columns)
+    """Keeps one row of each class of near-duplicate texts: the one with the smallest doc_id.
+
+    Rows are judged by their own text, so a doc_id that comes with several texts loses only those
+    that others repeat.  A row without an id stays only if no row of its class has one; rows without
+    words stay; rows alike in doc_id and text stay or go together.  An empty table stays empty.
+    """
+    gone = jaccard_join.row_classes(docs).where("not stays").select(F.col("doc_id").alias("gone_id"), F.col("text_hash").alias("gone_text")).distinct()
+    same = F.col("doc_id").cast("long").eqNullSafe(F.col("gone_id")) & (F.xxhash64("text") == F.col("gone_text"))
+    return docs.join(gone, same, "left_anti").select(*docs.columns)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
