@@ -13,6 +13,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyarrow.fs import FileSystem
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -22,7 +23,9 @@ from .common import ship, workspace, written
 
 #: The vocabulary's end-of-document token; id 2 would not do, as "#" inside a word has it too.
 SEPARATOR = 49407
-BLOCK_TOKENS = 1 << 16
+#: A row each, so small: Spark reads 4,096 rows at a time.
+BLOCK_TOKENS = 1 << 12
+SPLIT_BYTES = 1 << 27
 SPAN = 1024  # blocks
 BLOCKS = "file string, block long, ids binary"
 SUMMARY = "file string, block long, size long, ends array<long>"
@@ -58,18 +61,52 @@ def flat_blocks(docs: DataFrame, vocabulary: str | None = None, block_tokens: in
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(stream, f"{BLOCKS}, doc_ids array<long>").withColumn("doc_ids", F.col("doc_ids").cast(f"array<{kind}>"))
 
 
-def read_flat_files(spark: SparkSession, path: str, block_tokens: int = BLOCK_TOKENS) -> DataFrame:
-    """Flat files of a folder in blocks.  A file is a row of Spark's binary reader, so at most 2 GB each."""
+def read_flat_files(spark: SparkSession, path: str, block_tokens: int = BLOCK_TOKENS, split_bytes: int = SPLIT_BYTES) -> DataFrame:
+    """Flat files of a folder in blocks.
+
+    Spark lists the files; each is cut into ranges of whole blocks, and a task opens its range
+    alone, so a file of any size is read by many tasks.  Stores that pyarrow cannot open (it knows
+    local files, HDFS and the common object stores) are read by Spark, a file a row of at most 2 GB.
+    """
     ship(spark)
+    size = 4 * block_tokens
+    found = spark.read.format("binaryFile").load(path)
+    first = found.select("path").first()
+    if first is None or not _openable(first.path):
+        return found.select("path", "content").mapInArrow(_cut(size), BLOCKS)
+    step = max(size, split_bytes // size * size)
+    ranges = found.select("path", "length").withColumn("at", F.explode(F.sequence(F.lit(0), F.greatest(F.col("length") - 1, F.lit(0)), F.lit(step))))
+    parts = max(1, ranges.count())
+
+    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for file, length, at in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                store, inside = FileSystem.from_uri(file)
+                with store.open_input_file(inside) as f:
+                    f.seek(at)
+                    for k in range(at // size, -(-min(length, at + step) // size)):
+                        yield pa.record_batch([pa.array([file]), pa.array([k], pa.int64()), pa.array([f.read(size)], pa.binary())], names=["file", "block", "ids"])
+
+    return ranges.repartition(min(parts, 100_000), "path", "at").mapInArrow(read, BLOCKS)
+
+
+def _openable(uri: str) -> bool:
+    try:
+        store, inside = FileSystem.from_uri(uri)
+        return store.get_file_info(inside).is_file
+    except (pa.ArrowException, OSError):
+        return False
+
 
+def _cut(size: int):
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for file, body in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 view = memoryview(body.as_buffer())
-                for k, at in enumerate(range(0, len(view), 4 * block_tokens)):
-                    yield pa.record_batch([pa.array([file]), pa.array([k], pa.int64()), pa.array([bytes(view[at : at + 4 * block_tokens])], pa.binary())], names=["file", "block", "ids"])
+                for k, at in enumerate(range(0, len(view), size)):
+                    yield pa.record_batch([pa.array([file]), pa.array([k], pa.int64()), pa.array([bytes(view[at : at + size])], pa.binary())], names=["file", "block", "ids"])
 
-    return spark.read.format("binaryFile").load(path).select("path", "content").mapInArrow(cut, BLOCKS)
+    return cut
 
 
 def scan_blocks(blocks: DataFrame, end_id: int = SEPARATOR, manifest: bool = False) -> DataFrame:
@@ -123,9 +160,12 @@ def count_tokens(summaries: DataFrame) -> DataFrame:
 
 
 def document_tokens(docs: DataFrame, vocabulary: str | None = None) -> DataFrame:
-    """doc_id, file, ordinal, start, n_tokens of every row of docs, null text counting 0.
+    """doc_id, file, ordinal, start, n_tokens of every row of docs.
 
-    The documents are laid out as flat files first; the counts come from scanning those.
+    The documents are laid out as flat files first, which are written in blocks to the shared
+    folder; the counts come from scanning those.  Null, empty and blank texts count 0; rows with a
+    null or repeated doc_id are counted each on their own; an empty table gives no rows; other columns are not read.
     """
-    summaries = scan_blocks(flat_blocks(docs, vocabulary), manifest=True)
-    return count_tokens(written(summaries, workspace(docs.sparkSession)))
+    where = workspace(docs.sparkSession)
+    files = written(flat_blocks(docs, vocabulary), f"{where}/files")
+    return count_tokens(written(scan_blocks(files, manifest=True), f"{where}/summaries"))

@@ -14,7 +14,11 @@ from collections.abc import Iterable
 import regex
 
 END_ID = 2
-CACHE_LIMIT = 1_000_000
+#: Bytes that each of a worker's two caches may take; longer chunks than CACHED are not kept.
+CACHE_BYTES = 32 << 20
+CACHED = 64
+#: About what an entry takes beside its characters and ids: a string, a bytes object and a dict slot.
+_ENTRY = 180
 #: Fixed value: the vocabulary's own split pattern.
 PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
 
@@ -47,18 +51,29 @@ class Encoder:
         self.ids = [i.to_bytes(4, "little") for i in range(self.whole.get_vocab_size())]
         self.seen: dict[str, bytes] = {"": b""}
         self.pieces: dict[str, bytes] = {}
+        self.room = {id(self.seen): CACHE_BYTES, id(self.pieces): CACHE_BYTES}
+
+    def _keep(self, cache: dict[str, bytes], key: str, got: bytes) -> None:
+        if len(key) > CACHED:
+            return
+        left = self.room[id(cache)] - _ENTRY - 4 * len(key) - len(got)
+        if left < 0:  # start anew: common words come back at once
+            cache.clear()
+            left = CACHE_BYTES
+        cache[key] = got
+        self.room[id(cache)] = left
 
     def _piece(self, piece: str) -> bytes:
         got = self.pieces.get(piece)
         if got is None:
             mapped = piece if piece.isascii() else "".join([self.letters[b] for b in piece.encode()])
             got = b"".join([self.ids[t.id] for t in self.model.tokenize(mapped)])
-            if len(self.pieces) >= CACHE_LIMIT:
-                self.pieces.clear()
-            self.pieces[piece] = got
+            self._keep(self.pieces, piece, got)
         return got
 
     def _chunk(self, chunk: str) -> bytes:
+        if not chunk:
+            return b""
         low = chunk.lower()
         if low.isascii() or max(low) < "ɐ":  # composed already, lower-cased letter by letter
             if low.isalpha():
@@ -71,10 +86,7 @@ class Encoder:
                 got = self._plain(chunk)
         else:
             got = self._plain(chunk)
-        if len(self.seen) >= CACHE_LIMIT:
-            self.seen.clear()
-            self.seen[""] = b""
-        self.seen[chunk] = got
+        self._keep(self.seen, chunk, got)
         return got
 
     def _plain(self, chunk: str) -> bytes:

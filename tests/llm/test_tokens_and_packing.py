@@ -3,6 +3,7 @@ import zlib
 from collections import defaultdict
 
 import numpy as np
+from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from conceptbridge.llm import packing, token_counts, tokens
@@ -103,6 +104,28 @@ def test_blocks_of_any_size_and_real_files(spark, tmp_path):
         assert sorted((r.file.rsplit("/", 1)[1], r.ordinal, r.start, r.n_tokens) for r in got) == sorted(want)
 
 
+def test_one_file_is_read_by_many_tasks(spark, tmp_path):
+    rng = np.random.default_rng(8)
+    lengths = [int(n) for n in rng.integers(0, 300, 400)]
+    ids = np.concatenate([np.append(rng.integers(3, 1000, n), token_counts.SEPARATOR) for n in lengths]).astype("<u4")
+    (tmp_path / "one.bin").write_bytes(ids.tobytes())
+    blocks = token_counts.read_flat_files(spark, str(tmp_path), 64, split_bytes=4096)
+    tasks = blocks.select(F.spark_partition_id().alias("p"), "block").collect()
+    assert len({r.p for r in tasks}) > 20 and sorted(r.block for r in tasks) == list(range(-(-len(ids) // 64)))
+    got = token_counts.count_tokens(token_counts.scan_blocks(blocks)).orderBy("ordinal").collect()
+    assert [r.n_tokens for r in got] == lengths
+    whole = spark.read.format("binaryFile").load(str(tmp_path)).select("path", "content").mapInArrow(token_counts._cut(256), token_counts.BLOCKS)
+    assert sorted(map(tuple, whole.collect())) == sorted(map(tuple, blocks.collect()))
+
+
+def test_caches_are_bounded_by_bytes(monkeypatch):
+    monkeypatch.setattr(tokens, "CACHE_BYTES", 50_000)
+    enc, ref = tokens.Encoder(tokens.vocabulary()), reference()
+    text = " ".join(f"word{k * 7919 % 10007} {'x' * (k % 90)}" for k in range(3000))
+    assert list(np.frombuffer(enc(text), "<u4")) == ref(text)
+    assert len(enc.seen) < 300 and len(enc.pieces) < 300 and max(map(len, enc.seen)) <= tokens.CACHED
+
+
 def test_no_document_is_cut_while_a_sequence_has_room():
     lengths = [3000] + [1000] * 280 + [500] + [48] * 152 + [20]  # 500 fits beside 3,000 only, which costs more than the 70 others
     assert sum(lengths) == 71 * packing.CAPACITY
