@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
 import os
 import shutil
 import tempfile
@@ -37,13 +38,29 @@ def ship(spark: SparkSession) -> None:
 
 
 def workspace(spark: SparkSession) -> str:
-    """A fresh folder under the shared spark.checkpoint.dir; a temporary one where it is unset (tests)."""
+    """A fresh folder under the shared spark.checkpoint.dir, removed when the driver ends.
+
+    A local session may leave the setting out and gets a temporary folder; on a cluster that would be
+    a folder of one machine, so there it is an error.
+    """
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not spark.sparkContext.master.split("[")[0] == "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         base = tempfile.mkdtemp(prefix="conceptbridge-")
         atexit.register(shutil.rmtree, base, True)
         base = f"file://{base}"
-    return f"{base.rstrip('/')}/work-{uuid.uuid4().hex}"
+    where = f"{base.rstrip('/')}/work-{uuid.uuid4().hex}"
+    atexit.register(forget, spark, where)
+    return where
+
+
+def forget(spark: SparkSession, where: str) -> None:
+    """Delete a folder of this module; nothing may read it any more."""
+    with contextlib.suppress(Exception):  # at the driver's end the JVM may be gone
+        jvm = spark._jvm
+        path = jvm.org.apache.hadoop.fs.Path(where)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def written(df: DataFrame, where: str) -> DataFrame:
@@ -52,11 +69,6 @@ def written(df: DataFrame, where: str) -> DataFrame:
     return df.sparkSession.read.parquet(where)
 
 
-def release(spark: SparkSession) -> None:
-    """Let Spark drop shuffle files of finished jobs now instead of at the driver's next collection."""
-    spark.sparkContext._jvm.System.gc()
-
-
 def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

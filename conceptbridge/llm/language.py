@@ -118,8 +118,8 @@ def predict(docs: DataFrame, model: tuple[list[str], np.ndarray], penalty: float
 
     lang_pred is the language of the largest proportion, score that proportion, languages the
     set as a map.  Texts that are null or have no letter get und and 0; so does every text if
-    the model knows no language.  Rows stay as they are; only doc_id and text (and the carried
-    columns) are read.
+    the model knows no language.  Rows stay as they are, repeated and null ids too; an empty table
+    gives no rows; only doc_id and text (and the carried columns) are read.
     """
     ship(docs.sparkSession)
     langs, table = model
@@ -141,12 +141,12 @@ def predict(docs: DataFrame, model: tuple[list[str], np.ndarray], penalty: float
                 pred.append(names[best[0]])
                 score.append(min(1.0, float(share[0])))
                 sets.append([(names[b], float(s)) for b, s in zip(best, share, strict=True)])
-            cols = [batch.column(0), batch.column(1), pa.array(pred, pa.string()), pa.array(score, pa.float64()), pa.array(sets, pa.map_(pa.string(), pa.float64())), *batch.columns[3:]]
+            cols = [batch.column(0), batch.column(1), pa.array(pred, pa.string()), pa.array(score, pa.float64()), pa.array(sets, pa.map_(pa.string(), pa.float64())), *[batch.column(c) for c in carry]]
             yield pa.record_batch(cols, names=["doc_id", "held_out", "lang_pred", "score", "languages", *carry])
 
     kinds = dict(docs.dtypes)
     more = "".join(f", `{c}` {kinds[c]}" for c in carry)
-    return docs.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "text", *carry).mapInArrow(run, f"doc_id {kinds['doc_id']}, held_out boolean, lang_pred string, score double, languages map<string,double>{more}")
+    return docs.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "text", *[c for c in carry if c != "text"]).mapInArrow(run, f"doc_id {kinds['doc_id']}, held_out boolean, lang_pred string, score double, languages map<string,double>{more}")
 
 
 def identify(docs: DataFrame, fit_rows: int = FIT_ROWS) -> DataFrame:

@@ -64,7 +64,7 @@ ORACLE_SQL = {
         FROM d JOIN g USING (t)""",
     "op6_source_mix": r"""
         WITH d AS (SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size,
-                          md5('mix-1:' || coalesce(doc_id::VARCHAR, 'none')) AS k FROM documents),
+                          md5('mix-1:' || coalesce(doc_id::VARCHAR, 'none:' || coalesce(text, ''))) AS k FROM documents),
         s AS (SELECT source, sum(size)::BIGINT AS source_size FROM d GROUP BY source),
         r AS (SELECT *, ((row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1)::DOUBLE AS w FROM s),
         l AS (SELECT *, (source_size * 3)::DOUBLE AS cap, source_size / w AS room,

@@ -65,6 +65,19 @@ def test_mix_does_not_depend_on_partitions_and_cuts(spark):
     assert {k: v for k, v in taken.items() if v} == dict(words)
 
 
+def test_repeated_rows_and_nulls_meet_the_budget(spark):
+    rows = [(7, "a b c", "en", "s")] * 50 + [(None, f"x y {k}", "en", "s") for k in range(40)] + [(None, "x y z", "en", "s")] * 5 + [(k, "q " * 30, "en", "t") for k in range(100, 120)]
+    df = helpers.docs(spark, rows)
+    got = mixing.mix(df).collect()
+    by = defaultdict(list)
+    for r in got:
+        assert 0 <= r.taken <= 3 * r["size"]
+        by[r.target].append(r.taken)
+    assert len(got) == len(rows) and all(int(target) - 50 <= sum(taken) <= target for target, taken in by.items())
+    words = sum(len(r.text.split()) for r in mixing.mixed_documents(df).collect())
+    assert words == sum(r.taken for r in got)
+
+
 URLS = [
     "http://example.com/en/1", "https://WWW.Example.com/en/x?y", "http://a.b.example.com/en/", "http://notexample.com/en/", "http://x.net/es/..", "http://net/fr/", "http://x.net/ES/", "http://org/x.example.com/en/", "x://example.com", "x://example.com?/en/", "http://com/", "http://com#/", "no scheme", "", None, "a://b://c.com/d", "http://example.com.net/es/", "http://é.com/", "http://.com/", "http://u@example.com:80/en/", "://x.net/fr/", "http://x.com/\n/é", "h://" + "a" * 5000 + ".net/es/" + "b" * 5000,
 ]

@@ -57,7 +57,9 @@ def test_stages_against_brute_force(spark, sf, tmp_path):
 def test_awkward_documents(spark, tmp_path):
     helpers.awkward(spark).write.parquet(str(tmp_path / "documents.parquet"))
     out = cp.run(spark, str(tmp_path))
-    assert "sequence_id" in out.columns and out.count() > 0
+    awkward = helpers.awkward(spark)
+    kept = {(r.doc_id, " ".join((r.text or "").split())) for r in awkward.collect() if language.trigram_counts(r.text) is not None}
+    assert {r.doc_id for r in out.collect()} <= {i for i, _ in kept} and {4, 6, None} <= {r.doc_id for r in out.collect()}
     helpers.awkward(spark).limit(0).write.parquet(str(tmp_path / "none/documents.parquet"))
     assert cp.run(spark, str(tmp_path / "none")).count() == 0
 
@@ -67,3 +69,23 @@ def test_one_row_of_each_text_is_kept(spark, sf):
     out = cp.drop_exact_copies(spark, df, sf)
     assert out.schema == df.schema
     assert sorted(((r.doc_id, " ".join(r.text.split())) for r in out.collect()), key=str) == [(1, "a b"), (2, "c"), (2, "d"), (3, "e"), (None, "b")]
+
+
+def test_repeated_and_null_ids_in_every_stage(spark, sf):
+    base = [f"word{k}" for k in range(60)]
+    a, near, other = " ".join(base), " ".join([*base[:-1], "else"]), " ".join(f"other{k}" for k in range(60))
+    df = helpers.docs(spark, [(2, a), (4, near), (4, other), (None, near), (None, other + " x"), (2, a), (7, None), (None, "")])
+    out = cp.drop_near_copies(spark, df, sf)
+    assert out.schema == df.schema
+    assert sorted(((r.doc_id, r.text) for r in out.collect()), key=str) == sorted([(2, a), (2, a), (4, other), (7, None), (None, "")], key=str)
+    single = cp.drop_exact_copies(spark, df, sf)
+    assert sorted(((r.doc_id, r.text) for r in single.collect()), key=str) == sorted([(2, a), (4, near), (4, other), (None, other + " x"), (7, None)], key=str)
+    wide = helpers.clashing(df)
+    for name, stage in cp.STAGES:
+        got = stage(spark, wide, sf)
+        assert name == "pack" or got.columns == wide.columns
+        assert got.count() >= 3 and stage(spark, wide.limit(0), sf).count() == 0
+    mixed = cp.mix_sources(spark, df, sf)
+    assert sum(len(r.text.split()) for r in mixed.collect()) == sum(len((r.text or "").split()) for r in df.collect())
+    assert cp.identify_language(spark, df, sf).count() == 6
+    assert sum(r.length for r in cp.pack_sequences(spark, df, sf).collect()) == sum(r.doc_tokens for r in cp.pack_sequences(spark, df, sf).where("start = 0").collect())

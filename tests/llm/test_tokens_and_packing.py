@@ -1,6 +1,6 @@
 import struct
 import zlib
-from collections import defaultdict
+from collections import Counter, defaultdict
 
 import numpy as np
 from pyspark.sql import functions as F
@@ -49,29 +49,30 @@ def test_costs_are_balanced():
     rng = np.random.default_rng(3)
     lengths = [int(n) for n in rng.integers(20, 900, 3000)]
     costs = [sum(packing.cost(n) for _, _, n in seq) for seq in packing.pack(lengths) if sum(n for *_, n in seq) == 4096]
-    in_order = []
-    run = 0
+    in_order, run, load = [], 0, 0.0
     for n in lengths:  # the plain way: fill one sequence after another
         if run + n > 4096:
-            in_order.append(run)
-            run = 0
-        run += n
+            in_order.append(load)
+            run, load = 0, 0.0
+        run, load = run + n, load + packing.cost(n)
     assert np.std(costs) / np.mean(costs) < 0.12
+    assert np.std(costs) / np.mean(costs) < 0.8 * np.std(in_order) / np.mean(in_order)
 
 
 def test_pieces_of_documents(spark, sf):
     ref = reference()
-    for df in (spark.read.parquet(f"{sf}/documents.parquet"), helpers.clashing(helpers.awkward(spark)).where("doc_id is not null").dropDuplicates(["doc_id"]), helpers.awkward(spark).limit(0)):
+    for df in (spark.read.parquet(f"{sf}/documents.parquet"), helpers.clashing(helpers.awkward(spark)), helpers.awkward(spark).limit(0)):
         want = {r.doc_id: [*ref(r.text), 2] for r in df.collect()}
+        rows = Counter(r.doc_id for r in df.collect())
         got = packing.pack_documents(df).collect()
-        cover, sequences = defaultdict(list), defaultdict(list)
+        cover, sequences = defaultdict(Counter), defaultdict(list)
         for r in got:
             ids = want[r.doc_id][r.start : r.start + r.length]
-            assert r.doc_tokens == len(want[r.doc_id]) and r.ids_crc32 == zlib.crc32(struct.pack(f"<{len(ids)}I", *ids))
-            cover[r.doc_id].append((r.start, r.length))
+            assert r.length > 0 and r.doc_tokens == len(want[r.doc_id]) and r.ids_crc32 == zlib.crc32(struct.pack(f"<{len(ids)}I", *ids))
+            cover[r.doc_id].update(range(r.start, r.start + r.length))
             sequences[r.sequence_id].append((r.offset, r.length))
-        for i, ids in want.items():
-            assert sum(n for _, n in cover[i]) == len(ids) and len({s for s, _ in cover[i]}) == len(cover[i])
+        assert {i: set(n.values()) for i, n in cover.items()} == {i: {n} for i, n in rows.items()}
+        assert all(len(cover[i]) == len(ids) for i, ids in want.items())
         for parts in sequences.values():
             at = 0
             for offset, n in sorted(parts):
