@@ -10,23 +10,32 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from conceptbridge.llm import exact_dedup, jaccard_join, language, mixing, packing
-from conceptbridge.llm.common import table, workspace, written
+from conceptbridge.llm.common import forget, table, workspace, written
 
 #: A document is rejected if no language has this share of it; texts without letters always are.
 LEAST_SHARE = 0.4
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps documents in one language (mostly); lang becomes the predicted one where it was null."""
-    packed = docs.select("doc_id", "text", F.struct(*docs.columns).alias("row"))
-    judged = language.predict(packed, language.fit(docs), carry=("row",))
+    """Keeps documents in one language (mostly); lang becomes the predicted one where it was null.
+
+    Null, empty and letterless texts go; each row is judged on its own, whether its id is null or
+    repeated; without any labelled row no language is known and all go; an empty table stays empty.
+    """
+    others = [c for c in docs.columns if c != "text"]
+    packed = docs.select("doc_id", "text", F.struct(*others).alias("row"))
+    judged = language.predict(packed, language.fit(docs), carry=("text", "row"))
     kept = judged.where((F.col("lang_pred") != language.UNKNOWN) & (F.col("score") >= LEAST_SHARE))
-    new = {"lang": F.coalesce("row.lang", "lang_pred")} if "lang" in docs.columns else {}
+    new = {"text": F.col("text"), "lang": F.coalesce("row.lang", "lang_pred")}
     return kept.select(*[new.get(c, F.col(f"row.`{c}`")).alias(c) for c in docs.columns])
 
 
 def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps one row of each text, of the document with the smallest id; one without an id only if no other has the text."""
+    """Keeps one row of each text, of the document with the smallest id; one without an id only if no other has the text.
+
+    Null counts as empty, and white space runs as one blank; of rows alike in id and text, the one
+    with the smallest raw text stays.  An empty table stays empty.
+    """
     kept = exact_dedup.exact_dedup(docs).where("kept").select(F.col("doc_id").alias("kept_id"), F.col("text_sha256").alias("kept_text")).distinct()
     rows = docs.select("doc_id", exact_dedup.text_sha256("text").alias("sha"), "text", F.struct(*docs.columns).alias("row"))
     found = rows.join(kept, F.col("doc_id").eqNullSafe(F.col("kept_id")) & (F.col("sha") == F.col("kept_text")), "left_semi")
@@ -47,12 +56,16 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Takes each source's documents as often as its budget says; one per source is cut."""
+    """Takes each source's documents as often as its budget says; one per source is cut.
+
+    Null and empty texts have no words and go; a null source is a source; rows without an id or with
+    a repeated one are taken each on their own.  An empty table stays empty.
+    """
     return mixing.mixed_documents(docs)
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of the documents in training sequences."""
+    """Pieces of the documents in training sequences, one row each; every row is packed, in packing.SCHEMA's columns."""
     return packing.pack_documents(docs)
 
 
@@ -70,7 +83,10 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over documents, each written to the shared folder."""
-    docs, where = table(spark, sf_dir, "documents"), workspace(spark)
+    docs, where, last = table(spark, sf_dir, "documents"), workspace(spark), None
     for name, stage in STAGES:
         docs = written(stage(spark, docs, sf_dir), f"{where}/{name}")
+        if last:
+            forget(spark, f"{where}/{last}")
+        last = name
     return docs
