@@ -79,3 +79,34 @@ def test_template_of_marked_articles(spark):
         want.append("\n".join(x for x in re.findall("<(?:p|h1)>(.*?)</", rows[-1][2])))
     df = spark.createDataFrame(rows, "page_id long, url string, html string")
     assert [r.text for r in h.extract(df).orderBy("page_id").collect()] == want
+
+
+def test_given_pages_without_their_marks_and_with_every_row_twice(spark, sf):
+    pages = spark.read.parquet(f"{sf}/pages.parquet").union(spark.read.parquet("/root/testdata/sf0.01/pages.parquet").where("page_id < 200"))
+    marked = {(r.page_id, r.text) for r in h.extract(pages).collect()}
+    twice = pages.union(pages)
+    assert {(r.page_id, r.text) for r in h.extract(twice).collect()} == marked
+    plain = spark.createDataFrame([(r.page_id, r.url, r.html.replace("<article>", "<div>").replace("</article>", "</div>")) for r in pages.collect()], "page_id long, url string, html string")
+    found = {(r.page_id, r.text) for r in h.extract(plain).collect()}
+    assert len(found & marked) >= 0.97 * len(marked)  # a host of short articles has no tag with more than half of its text
+
+
+def test_names_inside_an_article():
+    page = "<article><p class='share-price'>one</p><div class='price-alert'><p>two</p></div><div class='notice'><p>gone</p></div><p class='notice'>three</p><section id='comments'><p>First!</p></section></article>"
+    assert h.main_text(page) == "one\ntwo\nthree"
+
+
+def test_short_lead_of_an_unmarked_page():
+    assert h.main_text("<div class=x><p>Lead</p></div><div class=y><p>" + "long " * 50 + "</p></div>").startswith("Lead\nlong")
+
+
+def test_a_mark_that_the_template_contradicts(spark):
+    rng = random.Random(7)
+    word = lambda: "".join(rng.choice("abcdef") for _ in range(5))
+    rows, want = [], []
+    for k in range(10):
+        body = " ".join(word() for _ in range(80))
+        rows.append((k, f"http://t.example/{k}", f"<html><body><div class=w><article><p>Teaser {word()}</p></article><article><p>Teaser {word()}</p></article></div><div class=story><h1>{word()}</h1><p>{body}</p></div></body></html>"))
+        want.append("\n".join([re.search("<h1>(.*)</h1>", rows[-1][2])[1], body]))
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    assert [r.text for r in h.extract(df).orderBy("page_id").collect()] == want
