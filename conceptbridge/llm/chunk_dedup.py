@@ -5,7 +5,9 @@ boundary depends on the bytes just before it alone, so an insertion moves bounda
 around itself, and a passage is cut alike in all documents.  Runs of white space count as one
 blank, so passages that are only wrapped or set otherwise are the same.  Chunks with one digest form a
 group whose first document (smallest id) owns the text; in the others the chunk is a repeat,
-and repeats that follow one another make a span.
+and repeats that follow one another make a span.  Digests have 128 bits.  Owners are found by an aggregate
+that combines before the shuffle and go back to the chunks by a join, which Spark splits where a
+digest is in very many documents.
 """
 
 from __future__ import annotations
@@ -18,7 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import ship
+from .common import ship, workspace, written
 from .shingles import _IS_SPACE, mixed
 
 WINDOW = 16  # bytes that decide on a boundary
@@ -33,7 +35,7 @@ _GEAR = mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93)
 _LENGTH_BITS = 31
 _WORD_BITS = 10  # a chunk and _REACH bytes have fewer words
 PLACE = pa.struct([("at", pa.int64()), ("words", pa.int32())])
-CHUNKS = "digest long, doc_id long, place struct<at:long,words:int>, more array<struct<at:long,words:int>>"
+CHUNKS = "digest long, check long, doc_id long, place struct<at:long,words:int>, more array<struct<at:long,words:int>>"
 
 
 def boundaries(raw: np.ndarray) -> np.ndarray:
@@ -91,7 +93,7 @@ def chunks(docs: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for some in (batch.slice(k, 256) for k in range(0, len(batch), 256)):
-                digests, ids, ats, words, mores = [], [], [], [], []
+                digests, checks, ids, ats, words, mores = [], [], [], [], [], []
                 for i, text in zip(some.column(0).to_pylist(), some.column(1).to_pylist(), strict=True):
                     body = (text or "").encode("utf-8", "surrogatepass")
                     if not body or i is None:
@@ -101,21 +103,23 @@ def chunks(docs: DataFrame) -> DataFrame:
                     starts = np.concatenate(([0], ends[:-1]))
                     counts = word_counts(plain, ends)
                     plain = plain.tobytes()
-                    own = np.array([xxhash.xxh3_64_intdigest(plain[s:e]) for s, e in zip(starts.tolist(), ends.tolist(), strict=True)], np.uint64)
+                    both = np.frombuffer(b"".join([xxhash.xxh3_128_digest(plain[s:e]) for s, e in zip(starts.tolist(), ends.tolist(), strict=True)]), np.int64).reshape(-1, 2)
+                    own = both[:, 0]
                     at = (places[starts] << _LENGTH_BITS) | (places[ends] - places[starts])
                     _, first, inverse = np.unique(own, return_index=True, return_inverse=True)
                     extra: list = [None] * len(first)
                     if len(first) < len(own):
                         for k in np.flatnonzero(first[inverse] != np.arange(len(own))):
                             extra[inverse[k]] = [*(extra[inverse[k]] or []), (int(at[k]), int(counts[k]))]
-                    digests.append(own[first].view(np.int64))
+                    digests.append(own[first])
+                    checks.append(both[first, 1])
                     ids.append(np.full(len(first), i))
                     ats.append(at[first])
                     words.append(counts[first])
                     mores += extra
                 if digests:
                     place = pa.StructArray.from_arrays([pa.array(np.concatenate(ats)), pa.array(np.concatenate(words))], fields=list(PLACE))
-                    yield pa.record_batch([pa.array(np.concatenate(digests)), pa.array(np.concatenate(ids)), place, pa.array(mores, pa.list_(PLACE))], names=["digest", "doc_id", "place", "more"])
+                    yield pa.record_batch([pa.array(np.concatenate(digests)), pa.array(np.concatenate(checks)), pa.array(np.concatenate(ids)), place, pa.array(mores, pa.list_(PLACE))], names=["digest", "check", "doc_id", "place", "more"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, CHUNKS)
 
@@ -123,27 +127,10 @@ def chunks(docs: DataFrame) -> DataFrame:
 def repeats(found: DataFrame) -> DataFrame:
     """owner, doc_id, place, more of the chunks that an earlier document has.
 
-    Partitions are sorted by digest and document and read as a stream, so a group of any
-    size needs no memory; a document has one row per digest, however often it holds it.
+    Most chunks are in one document only and are left out before the join.
     """
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, owner = None, 0
-        for batch in batches:
-            if not len(batch):
-                continue
-            d, i = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-            fresh = np.concatenate(([last is None or d[0] != last], d[1:] != d[:-1]))
-            at = np.maximum.accumulate(np.where(fresh, np.arange(len(d)), -1))
-            owners = np.where(at >= 0, i[np.maximum(at, 0)], owner)
-            last, owner = d[-1], owners[-1]
-            again = owners != i
-            if again.any():
-                mask = pa.array(again)
-                yield pa.record_batch([pa.array(owners[again]), *(batch.column(k).filter(mask) for k in (1, 2, 3))], names=["owner", "doc_id", "place", "more"])
-
-    dealt = found.repartition("digest").sortWithinPartitions("digest", "doc_id")
-    return dealt.mapInArrow(run, CHUNKS.replace("digest", "owner"))
+    owners = found.groupBy("digest", "check").agg(F.min("doc_id").alias("owner"), F.max("doc_id").alias("last")).where("owner < last").select("digest", "check", "owner")
+    return found.join(owners, ["digest", "check"]).where("doc_id <> owner").select("owner", "doc_id", "place", "more")
 
 
 def repeated_spans(docs: DataFrame, least_span: int = LEAST_SPAN, least_words: int = LEAST_WORDS) -> DataFrame:
@@ -156,7 +143,7 @@ def repeated_spans(docs: DataFrame, least_span: int = LEAST_SPAN, least_words: i
     has them.  Null and empty texts, rows without an id and empty tables give no rows; rows of
     one doc_id are one document.  Other columns are not read.
     """
-    again = repeats(chunks(docs))
+    again = repeats(written(chunks(docs), workspace(docs.sparkSession)))
     every = F.concat(F.array("place"), F.coalesce("more", F.expr("cast(array() as array<struct<at:long,words:int>>)")))
     placed = again.select("doc_id", "owner", F.explode(every).alias("place")).select("doc_id", "owner", "place.*")
     word = lambda k: F.shiftright("words", k * _WORD_BITS).bitwiseAND((1 << _WORD_BITS) - 1)

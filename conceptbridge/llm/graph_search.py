@@ -6,7 +6,9 @@ factor, which leaves long edges; edges are then mirrored and overfull lists prun
 again.  Queries run a beam search over every shard and the shards' bests are merged.
 
 Equal vectors are one point that carries its smallest ids (k + 1 answer any query), so big
-groups of copies neither clog the graph nor break ties wrongly.
+groups of copies neither clog the graph nor break ties wrongly.  Vectors are merged, ranked and
+scored in double precision; the graph walks in single precision over the shard's vectors moved
+and scaled so that none is too large for it.
 """
 
 from __future__ import annotations
@@ -22,8 +24,8 @@ from pyspark.sql import functions as F
 from .common import ship, workspace, written
 
 K = 10
-DEGREE, BUILD_BEAM, QUERY_BEAM, RELAXED = 32, 64, 96, 1.2
-POINTS_PER_SHARD, QUERIES_PER_BLOCK, LEAST_SHARDS = 8192, 8192, 16
+DEGREE, BUILD_BEAM, QUERY_BEAM, RELAXED = 32, 64, 128, 1.2
+POINTS_PER_SHARD, QUERIES_PER_BLOCK, LEAST_SHARDS = 16384, 8192, 8
 BATCH = 512
 SALTS = 64
 
@@ -121,11 +123,27 @@ def build_graph(v: np.ndarray, degree: int = DEGREE, beam: int = BUILD_BEAM, rel
     return graph, start
 
 
+def walkable(v: np.ndarray, middle: np.ndarray, scale: float) -> np.ndarray:
+    """Doubles as the single-precision vectors that a shard's graph is built of and walked with."""
+    return np.clip((v - middle) / scale, -1e15, 1e15).astype(np.float32)
+
+
+def distances(v: np.ndarray, q: np.ndarray) -> np.ndarray:
+    """Euclidean distances in double precision, of finite vectors of any size."""
+    with np.errstate(over="ignore"):
+        d = np.sqrt(((v - q) ** 2).sum(axis=1))
+    for k in np.flatnonzero(~np.isfinite(d)):
+        half = v[k] / 2 - q / 2
+        top = np.abs(half).max()
+        d[k] = 2 * top * np.sqrt(((half / top) ** 2).sum())
+    return d
+
+
 def usable(vectors: DataFrame, vec_id: str, vector: str) -> DataFrame:
     """vec_id and vec of the rows that take part: no null, non-finite or all-zero vectors."""
     v = F.col(vector).cast("array<double>")
     ok = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists(v, lambda x: x != 0)
-    return vectors.where(F.col(vec_id).isNotNull() & F.coalesce(ok, F.lit(False))).select(F.col(vec_id).cast("long").alias("vec_id"), F.col(vector).cast("array<float>").alias("vec"))
+    return vectors.where(F.col(vec_id).isNotNull() & F.coalesce(ok, F.lit(False))).select(F.col(vec_id).cast("long").alias("vec_id"), v.alias("vec"))
 
 
 def build_index(rows: DataFrame, shards: int, k: int = K) -> DataFrame:
@@ -136,38 +154,43 @@ def build_index(rows: DataFrame, shards: int, k: int = K) -> DataFrame:
     points = points.withColumn("shard", F.pmod(F.xxhash64("vec"), F.lit(shards)).cast("int")).withColumn("dim", F.size("vec"))
 
     def build(pdf: pd.DataFrame) -> pd.DataFrame:
-        v = np.stack(pdf.vec.to_numpy()).astype(np.float32)
+        v = np.stack(pdf.vec.to_numpy())
         order = np.lexsort(v.T[::-1])  # the same points give the same graph in whatever order they come
         v, ids = v[order], [pdf.ids.iloc[o] for o in order]
-        graph, start = build_graph(v)
-        return pd.DataFrame({"dim": [v.shape[1]], "shard": [int(pdf.shard.iloc[0])], "points": [v.tobytes()], "ids": [np.concatenate(ids).astype("<i8").tobytes()], "counts": [np.array([len(i) for i in ids], "<i4").tobytes()], "graph": [graph.tobytes()], "start": [start]})
+        middle = (v / len(v)).sum(axis=0)
+        with np.errstate(over="ignore"):
+            scale = float(min(max(np.median(np.abs(v - middle)), np.abs(v - middle).max() / 1e12, 1e-300), 1e300))
+        graph, start = build_graph(walkable(v, middle, scale))
+        return pd.DataFrame({"dim": [v.shape[1]], "shard": [int(pdf.shard.iloc[0])], "points": [v.tobytes()], "middle": [middle.tobytes()], "scale": [scale], "ids": [np.concatenate(ids).astype("<i8").tobytes()], "counts": [np.array([len(i) for i in ids], "<i4").tobytes()], "graph": [graph.tobytes()], "start": [start]})
 
-    return points.groupBy("dim", "shard").applyInPandas(build, "dim int, shard int, points binary, ids binary, counts binary, graph binary, start int")
+    return points.groupBy("dim", "shard").applyInPandas(build, "dim int, shard int, points binary, middle binary, scale double, ids binary, counts binary, graph binary, start int")
 
 
 def search(index: DataFrame, queries: DataFrame, shards: int, k: int = K, beam: int = QUERY_BEAM, blocks: int = 1) -> DataFrame:
     """query_id, rank, vec_id, score for queries (vec_id, vec): the k nearest found, ties to smaller ids, a query's own row left out."""
 
     def stack(pdf: pd.DataFrame) -> pd.DataFrame:
-        v = np.stack(pdf.vec.to_numpy()).astype(np.float32)
+        v = np.stack(pdf.vec.to_numpy())
         return pd.DataFrame({"dim": [v.shape[1]], "q_ids": [pdf.vec_id.to_numpy("<i8").tobytes()], "q": [v.tobytes()]})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row in batch.to_pylist():
-                v = np.frombuffer(row["points"], np.float32).reshape(-1, row["dim"])
+                v = np.frombuffer(row["points"]).reshape(-1, row["dim"])
                 graph = np.frombuffer(row["graph"], np.int32).reshape(len(v), -1)
                 counts = np.frombuffer(row["counts"], "<i4")
                 ends = np.cumsum(counts)
                 ids = np.frombuffer(row["ids"], "<i8")
-                q, q_ids = np.frombuffer(row["q"], np.float32).reshape(-1, row["dim"]), np.frombuffer(row["q_ids"], "<i8")
-                norms = (v * v).sum(axis=1)
+                q, q_ids = np.frombuffer(row["q"]).reshape(-1, row["dim"]), np.frombuffer(row["q_ids"], "<i8")
+                middle, scale = np.frombuffer(row["middle"]), row["scale"]
+                small = walkable(v, middle, scale)
+                norms = (small * small).sum(axis=1)
                 for s in range(0, len(q), BATCH):
-                    found, _ = beam_search(v, norms, graph, row["start"], q[s : s + BATCH], beam)
+                    found, _ = beam_search(small, norms, graph, row["start"], walkable(q[s : s + BATCH], middle, scale), beam)
                     out: list[list] = [[], [], []]
                     for i, near in zip(range(s, s + len(found)), found, strict=True):
                         near = near[near >= 0]
-                        exact = np.sqrt(((v[near].astype(float) - q[i].astype(float)) ** 2).sum(axis=1))
+                        exact = distances(v[near], q[i])
                         members = [ids[ends[p] - counts[p] : ends[p]] for p in near]
                         got, score = np.concatenate(members), np.repeat(exact, [len(m) for m in members])
                         own = np.flatnonzero((got == q_ids[i]) & (score == 0))[:1]
@@ -181,7 +204,7 @@ def search(index: DataFrame, queries: DataFrame, shards: int, k: int = K, beam:
     block = F.pmod(F.xxhash64("vec_id"), F.lit(blocks))
     stacked = queries.withColumn("dim", F.size("vec")).withColumn("block", block).groupBy("dim", "block").applyInPandas(stack, "dim int, q_ids binary, q binary")
     asked = stacked.withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
-    found = index.join(asked, ["dim", "shard"]).select("dim", "points", "ids", "counts", "graph", "start", "q_ids", "q").mapInArrow(run, "query_id long, vec_id long, score double")
+    found = index.join(asked, ["dim", "shard"]).select("dim", "points", "ids", "counts", "middle", "scale", "graph", "start", "q_ids", "q").mapInArrow(run, "query_id long, vec_id long, score double")
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id"))
     return found.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 

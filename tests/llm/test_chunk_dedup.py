@@ -77,3 +77,42 @@ def test_no_passage_of_just_over_fifty_words_is_lost(spark):
     df = helpers.docs(spark, rows)
     assert {(s.doc_id, s.keep_id) for s in cd.repeated_spans(df).collect()} == {(2 * k + 1, 2 * k) for k in range(300)}
     assert cd.repeated_spans(df, least_words=1 << 20).count() < 300
+
+
+def brute_spans(rows, least_span, least_words):
+    """Spans by a plain pass over all chunks: a dictionary of chunk texts, then runs in each document."""
+    first, per = {}, {}
+    for i, text in sorted((r for r in rows if r[0] is not None and r[1]), key=lambda r: r[0]):
+        plain, places = cd.unspaced(text.encode())
+        ends = [int(e) for e in cd.boundaries(plain)]
+        starts = [0, *ends[:-1]]
+        per[i] = [(plain.tobytes()[s:e], int(places[s]), int(places[e]), s, e) for s, e in zip(starts, ends, strict=True)], plain.tobytes()
+        for body, *_ in per[i][0]:
+            first.setdefault(body, i)
+    out = []
+    for i, (found, plain) in per.items():
+        runs, last = [], None
+        for k, (body, *_) in enumerate(found):
+            if first[body] != i:
+                if last != k - 1:
+                    runs.append([])
+                runs[-1].append(k)
+                last = k
+        for run in runs:
+            a, b = run[0], run[-1]
+            start, end = found[a][1], found[b][2]
+            lo = max((found[a - 1][3] if a else 0) - cd._REACH, 0)
+            hi = found[b + 1][4] if b + 1 < len(found) else found[b][4]
+            if end - start >= least_span or plain[lo:hi].count(b" ") + 1 >= least_words:
+                out.append((i, start, end - start, len(run), min(first[found[k][0]] for k in run)))
+    return sorted(out)
+
+
+def test_same_spans_as_brute_force(spark, sf):
+    rng = random.Random(9)
+    given = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    shared = [words(rng, rng.randint(5, 120)) for _ in range(12)]
+    made = [(k, " ".join(rng.choice([words(rng, rng.randint(1, 60)), rng.choice(shared), "\t\n é " * 5]) for _ in range(rng.randint(0, 6)))) for k in range(150)]
+    for rows in (given, made):
+        got = sorted((s.doc_id, s.start, s.n_bytes, s.n_chunks, s.keep_id) for s in cd.repeated_spans(helpers.docs(spark, rows)).collect())
+        assert got == brute_spans(rows, cd.LEAST_SPAN, cd.LEAST_WORDS) and got

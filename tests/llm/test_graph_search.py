@@ -65,11 +65,20 @@ def test_pruned_lists_are_diverse():
     assert len(seen) >= 1990
 
 
+def test_scores_are_those_of_doubles(spark):
+    rows = [(0, [16777216.0, 1.0]), (1, [16777217.0, 1.0]), (2, [16777218.0, 1.0]), (3, [1e300, 1.0]), (4, [-1.5e308, 1.0]), (100, [1.5e308, 2.0]), (5, [16777216.0, 1.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = answers(gs.nearest(df))
+    assert got[0][:3] == [(5, 0.0), (1, 1.0), (2, 2.0)] and len(got[0]) == 6 and got[0][3] == (3, 1e300)
+    assert [i for i, _ in got[100]] == [3, 0, 1, 2, 5, 4] and got[100][0][1] < float("inf")
+
+
 def full_shard():
-    """8,192 clustered vectors, a quarter of them near copies of others."""
+    """A full shard of clustered vectors, a quarter of them near copies of others."""
     rng = np.random.default_rng(2)
-    v = rng.normal(size=(64, 64))[rng.integers(64, size=6144)] + 0.3 * rng.normal(size=(6144, 64))
-    near = v[rng.integers(len(v), size=2048)]
+    n = gs.POINTS_PER_SHARD // 4
+    v = rng.normal(size=(64, 64))[rng.integers(64, size=3 * n)] + 0.3 * rng.normal(size=(3 * n, 64))
+    near = v[rng.integers(len(v), size=n)]
     v = np.concatenate([v, near + 0.005 * rng.normal(size=near.shape)]).astype(np.float32)
     return v[rng.permutation(len(v))]
 
@@ -79,8 +88,8 @@ def test_recall_in_a_full_shard(spark):
     assert len(v) == gs.POINTS_PER_SHARD
     rows = [(k, x.tolist()) for k, x in enumerate(v)]
     used = gs.usable(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), "vec_id", "embedding")
-    want = brute(rows, 40, 10)
-    got = answers(gs.search(gs.build_index(used, 1), used.where("vec_id % 40 = 0"), 1))
+    want = brute(rows, 80, 10)
+    got = answers(gs.search(gs.build_index(used, 1), used.where("vec_id % 80 = 0"), 1))
     assert got.keys() == want.keys()
     recall = np.mean([len({a for a, _ in got[q]} & {a for a, _ in want[q]}) / 10 for q in want])
     assert recall >= 0.95

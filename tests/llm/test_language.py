@@ -1,3 +1,7 @@
+import math
+import re
+from collections import Counter
+
 import numpy as np
 from pyspark.sql import functions as F
 
@@ -47,3 +51,59 @@ def test_awkward_rows(spark):
     assert lg.identify(df.limit(0)).count() == 0
     nothing = helpers.docs(spark, [(1, "abc")]).withColumn("lang", F.lit(None).cast("string"))
     assert [r.lang_pred for r in lg.identify(nothing).collect()] == ["und"]
+
+
+def brute_model(rows):
+    """Trigram probabilities by language, with dictionaries of strings."""
+    counts = {}
+    for text, lang in rows:
+        if lang is not None:
+            counts.setdefault(lang, Counter()).update(grams(text))
+    return counts
+
+
+def grams(text):
+    plain = "".join(c if c.isalpha() else " " for c in (text or "").lower())
+    padded = " " + re.sub(" +", " ", plain).strip(" ") + " "
+    padded = " " + padded if plain[:1] == " " else padded
+    return [padded[k : k + 3] for k in range(len(padded) - 2) if padded[k + 1] != " "]
+
+
+def test_same_languages_as_a_plain_mixture(spark, sf):
+    rows = [(r.doc_id, r.text, r.lang) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()][:120]
+    rows += [(9000, "", "en"), (9001, None, "de"), (9002, "12 34", "fr")]
+    df = helpers.docs(spark, rows)
+    fitted = {r.doc_id for r in df.where(~lg.held_out(F.col("doc_id"))).collect()}
+    counts = brute_model([(t, g) for i, t, g in rows if i in fitted and any(c.isalpha() for c in t or "")])
+    langs, got = sorted(counts), {r.doc_id: r for r in lg.predict(df, lg.fit(df)).collect()}
+    total = {g: sum(counts[g].values()) + lg.SMOOTHING * lg.FEATURES for g in langs}
+    assert len(got) == len(rows)
+    for i, text, _ in rows:
+        seen = Counter(grams(text))
+        if not any(c.isalpha() for c in text or ""):
+            assert got[i].lang_pred == "und" and got[i].score == 0
+            continue
+        p = {w: [(counts[g][w] + lg.SMOOTHING) / total[g] for g in langs] for w in seen}
+        n = sum(seen.values())
+
+        def mixture(at):
+            share = [1 / len(at)] * len(at)
+            for _ in range(200):
+                new = [0.0] * len(at)
+                for w, c in seen.items():
+                    both = sum(s * p[w][a] for s, a in zip(share, at, strict=True))
+                    for k, a in enumerate(at):
+                        new[k] += c * share[k] * p[w][a] / both / n
+                share = new
+            return share, sum(c * math.log(sum(s * p[w][a] for s, a in zip(share, at, strict=True))) for w, c in seen.items())
+
+        step = lg.PENALTY * math.log(n + 1)
+        best = max((([a], [1.0], mixture([a])[1]) for a in range(len(langs))), key=lambda x: x[2])
+        every = mixture(range(len(langs)))[0]
+        order = sorted(range(len(langs)), key=lambda a: -every[a])
+        for k in range(2, len(langs) + 1):
+            share, value = mixture(order[:k])
+            if value - (k - 1) * step > best[2] - (len(best[0]) - 1) * step:
+                best = (order[:k], share, value)
+        top = max(zip(best[1], best[0], strict=True))
+        assert got[i].lang_pred == langs[top[1]] and abs(got[i].score - top[0]) < 0.02, i
