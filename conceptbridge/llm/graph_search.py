@@ -24,8 +24,8 @@ from pyspark.sql import functions as F
 from .common import ship, workspace, written
 
 K = 10
-DEGREE, BUILD_BEAM, QUERY_BEAM, RELAXED = 32, 64, 128, 1.2
-POINTS_PER_SHARD, QUERIES_PER_BLOCK, LEAST_SHARDS = 16384, 8192, 8
+DEGREE, BUILD_BEAM, QUERY_BEAM, RELAXED = 32, 64, 96, 1.2
+POINTS_PER_SHARD, QUERIES_PER_BLOCK, LEAST_SHARDS = 8192, 8192, 8
 BATCH = 512
 SALTS = 64
 
