@@ -7,11 +7,13 @@ checked bound; the others run a round per job and write each round to shared sto
 
 from __future__ import annotations
 
+import uuid
 from collections import defaultdict
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.functions import udtf
 
 from ..storage import METADATA_ROWS, bounded, written
 
@@ -36,8 +38,12 @@ def _local(spark: SparkSession, pairs, schema: str = "x string, y string") -> Da
     return spark.createDataFrame(sorted(pairs), schema)
 
 
-def reachable(edges) -> set[tuple[str, str]]:
-    """Pairs joined by a path of one edge or more, by a search from each node."""
+#: Pairs that a closure may hold on the driver.
+MOST_PAIRS = 1_000_000
+
+
+def reachable(edges, most: int | None = None) -> set[tuple[str, str]] | None:
+    """Pairs joined by a path of one edge or more, by a search from each node; None once there are more than most."""
     out = defaultdict(set)
     for x, y in edges:
         out[x].add(y)
@@ -50,6 +56,8 @@ def reachable(edges) -> set[tuple[str, str]]:
                 seen.add(n)
                 front.extend(out.get(n, ()))
         pairs |= {(start, n) for n in seen}
+        if most is not None and len(pairs) > most:
+            return None
     return pairs
 
 
@@ -58,15 +66,17 @@ def transitive_closure(r: DataFrame, strategy: str = "auto", bound: int = METADA
     spark, base = r.sparkSession, _clean(r)
     if strategy in ("auto", "driver"):
         rows = bounded(base, bound)
-        if rows is not None:
-            pairs = reachable((e.x, e.y) for e in rows)
+        pairs = reachable(((e.x, e.y) for e in rows), MOST_PAIRS) if rows is not None else None
+        if pairs is not None:
             if trace is not None:
                 trace.rounds.append((1, len(pairs), len(pairs)))
             kind = dict(base.dtypes)
             return _local(spark, pairs, f"x {kind['x']}, y {kind['y']}")
         if strategy == "driver":
-            raise ValueError(f"more than {bound} edges; take linear or doubling")
+            raise ValueError(f"more than {bound} edges or {MOST_PAIRS} pairs; take linear or doubling")
         strategy = "linear"
+    if strategy == "sql":
+        return _recursive_sql(base)
     base = written(base)
     known, delta, size = base, base, base.count()
     if trace is not None:
@@ -96,6 +106,19 @@ def transitive_closure(r: DataFrame, strategy: str = "auto", bound: int = METADA
     raise RuntimeError(f"no fixpoint in {most_rounds} rounds")
 
 
+def _recursive_sql(base: DataFrame) -> DataFrame:
+    """The closure as one recursive common table expression; Spark runs the rounds, under its own limits of rows and depth.
+
+    Recursion there keeps no set of pairs seen, so paths carry their length, which is at most the number of edges' starts.
+    """
+    spark, name = base.sparkSession, f"links_{uuid.uuid4().hex}"
+    base = written(base)
+    base.createOrReplaceTempView(name)
+    longest = base.select("x").distinct().count()
+    text = f"WITH RECURSIVE walk(x, y, k) AS (SELECT x, y, 1 FROM {name} UNION ALL SELECT w.x, e.y, w.k + 1 FROM (SELECT DISTINCT x, y, k FROM walk) w JOIN {name} e ON w.y = e.x WHERE w.k < {longest}) SELECT DISTINCT x, y FROM walk"
+    return written(spark.sql(text))
+
+
 def identity(*relations: DataFrame) -> DataFrame:
     ends = [r.select(F.col(c).alias("x")) for r in relations for c in ("x", "y")]
     all_ = ends[0]
@@ -144,15 +167,19 @@ def descend(links: DataFrame, roots: DataFrame | str | list[str], bound: int = M
         out = defaultdict(set)
         for e in rows:
             out[e.x].add(e.y)
-        found = []
+        found: list | None = []
         for (start,) in starts:
+            if len(found) > MOST_PAIRS:
+                found = None  # too many for the driver
+                break
             depth, front, k = {start: 0}, [start], 0
             while front:
                 k += 1
                 front = sorted({m for n in front for m in out.get(n, ()) if m not in depth})
                 depth.update(dict.fromkeys(front, k))
             found += [(start, n, d) for n, d in depth.items()]
-        return spark.createDataFrame(found, "root string, node string, depth int")
+        if found is not None:
+            return spark.createDataFrame(found, "root string, node string, depth int")
     front = roots.select("root", F.col("root").alias("node"), F.lit(0).alias("depth")).distinct()
     known = front = written(front)
     for k in range(1, most_rounds + 1):
@@ -224,3 +251,46 @@ def condense(r: DataFrame, strategy: str = "auto") -> DataFrame:
     up = transitive_closure(r, strategy)
     mutual = up.join(up.select(F.col("x").alias("y"), F.col("y").alias("x")), ["x", "y"])
     return mutual.union(identity(r)).groupBy(F.col("x").alias("node")).agg(F.min("y").alias("component"))
+
+
+@udtf(returnType="node: string, depth: int")
+class Descend:
+    """SQL table function over a table of links: everything reached from root, with its least depth.
+
+    SELECT * FROM dm_descend(TABLE(SELECT x, y FROM links) WITH SINGLE PARTITION, 'root'): for maps
+    and other metadata; bulk relations take descend().
+    """
+
+    def __init__(self):
+        self.out, self.root = {}, None
+
+    def eval(self, link, root: str):
+        self.root = root
+        if len(self.out) > METADATA_ROWS:
+            raise ValueError("too many links for a table function; take descend()")
+        self.out.setdefault(link[self.start], set()).add(link[self.end])
+
+    start, end = 0, 1
+
+    def terminate(self):
+        if self.root is None:
+            return
+        depth, front, k = {self.root: 0}, [self.root], 0
+        while front:
+            k += 1
+            front = sorted({m for n in front for m in self.out.get(n, ()) if m not in depth})
+            depth.update(dict.fromkeys(front, k))
+        yield from depth.items()
+
+
+@udtf(returnType="node: string, depth: int")
+class Ascend(Descend.func):
+    """The same up the links."""
+
+    start, end = 1, 0
+
+
+def register_functions(spark: SparkSession) -> None:
+    """dm_descend and dm_ascend for SQL users."""
+    spark.udtf.register("dm_descend", Descend)
+    spark.udtf.register("dm_ascend", Ascend)

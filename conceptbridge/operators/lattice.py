@@ -13,9 +13,17 @@ def lub(links: DataFrame, locations: DataFrame, candidates: DataFrame | None = N
 
     locations has grp and location; candidates (concept) restricts the bounds; pick="first"
     leaves one per group, the deepest and then least name; keep_empty gives null to groups
-    without a bound.  The closure is metadata; groups and locations are shuffled once per step.
+    without a bound.  Nodes on a common cycle stand for one another: the least of their names
+    bounds.  The closure is metadata; groups and locations are shuffled once per step.
     """
     tc = transitive_closure(links) if closure is None else closure
+    loops = tc.where("x = y").select(F.col("x").alias("node"))
+    if not loops.isEmpty():
+        of = tc.join(tc.select(F.col("x").alias("y"), F.col("y").alias("x")), ["x", "y"]).groupBy(F.col("x").alias("node")).agg(F.min("y").alias("name"))
+        named = lambda df, c: df.join(of, F.col(c) == F.col("node"), "left").withColumn(c, F.coalesce("name", c)).drop("node", "name")
+        tc = named(named(tc, "x"), "y").where("x <> y").distinct()
+        locations = named(locations.select("grp", "location"), "location")
+        candidates = None if candidates is None else named(candidates.select("concept"), "concept")
     wanted = locations.select("grp", "location").distinct()
     up = tc.select(F.col("y").alias("location"), F.col("x").alias("bound"))
     above = wanted.join(up, "location").unionByName(wanted.select("location", "grp", F.col("location").alias("bound")))

@@ -30,8 +30,10 @@ def register_class(dm: DomainMap, cls: str, concepts: list[str], source: str) ->
     return dm.plus(DomainMap.from_rows(dm.edges.sparkSession, [(f"{source}.{cls}", "isa", c) for c in concepts], source))
 
 
-def register_context(dm: DomainMap, contexts: DataFrame, source: str) -> DomainMap:
-    """Adds context edges (obj, edges: array<struct<role, src_c, dst_c>>) to the map."""
+def register_context(dm: DomainMap, contexts: DataFrame, source: str, strict: bool = True) -> DomainMap:
+    """Adds context edges (obj, edges: array<struct<role, src_c, dst_c>>) to the map; strict: each object's edges must be connected."""
+    if strict and (bad := disconnected_contexts(contexts).limit(5).collect()):
+        raise ValueError(f"contexts in several pieces: {[r.obj for r in bad]}")
     e = contexts.select(F.explode("edges").alias("e")).select("e.src_c", "e.role", "e.dst_c").distinct()
     return dm.plus(DomainMap(e.withColumn("origin", F.lit(source)).select("src_c", "role", "dst_c", "origin")))
 
@@ -62,6 +64,21 @@ def build_index(*anchors: DataFrame) -> DataFrame:
     return reduce(DataFrame.unionByName, rows)
 
 
+def build_joint_index(*anchors: DataFrame) -> DataFrame:
+    """anchors, src, cls, n: objects per set of anchors, which tells what is at a place and of a kind at once."""
+    rows = [a.groupBy("anchors", "src", "cls").agg(F.count(F.lit(1)).alias("n")) for a in anchors]
+    return reduce(DataFrame.unionByName, rows)
+
+
+def index_of(joint: DataFrame) -> DataFrame:
+    """concept, src, cls, n, from the joint index alone."""
+    return joint.select("src", "cls", "n", F.explode("anchors").alias("concept")).groupBy("concept", "src", "cls").agg(F.sum("n").alias("n"))
+
+
+def merge_joint_index(index: DataFrame, delta: DataFrame) -> DataFrame:
+    return index.unionByName(delta).groupBy("anchors", "src", "cls").agg(F.sum("n").alias("n"))
+
+
 def merge_index(index: DataFrame, delta: DataFrame) -> DataFrame:
     return index.unionByName(delta).groupBy("concept", "src", "cls").agg(F.sum("n").alias("n"))
 
@@ -82,6 +99,14 @@ def select_sources(index: DataFrame, dm: DomainMap, places: DataFrame, kinds: Da
     return first.intersect(at(kinds)) if need == "both" else first.union(at(kinds)).distinct()
 
 
+def select_sources_for_pairs(joint: DataFrame, dm: DomainMap, pairs: DataFrame) -> DataFrame:
+    """src, cls of sources with an object at both ends of some wanted pair (place, kind), or at concepts below them."""
+    at = lambda c: below_concepts(dm, pairs.select(F.col(c).alias("concept")).distinct()).select(F.col("concept").alias(f"at_{c}"), F.col("wanted").alias(c))
+    sets = joint.select("src", "cls", "anchors").distinct()
+    ends = sets.select("src", "cls", F.explode("anchors").alias("at_place"), "anchors").select("src", "cls", "at_place", F.explode("anchors").alias("at_kind")).distinct()
+    return ends.join(at("place"), "at_place").join(at("kind"), "at_kind").join(pairs.select("place", "kind").distinct(), ["place", "kind"], "left_semi").select("src", "cls").distinct()
+
+
 def presence(dm: DomainMap, index: DataFrame, variant: str = "mixed") -> DataFrame:
     """concept, presence: direct, indirect (data further down, by part or subclass edges) or absent.
 

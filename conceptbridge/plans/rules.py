@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.terms import skolem
-from ..storage import written
+from ..storage import checked_broadcast, written
 
 
 @dataclass(frozen=True)
@@ -147,7 +147,7 @@ def compile_rule(rule: Rule, env: dict[str, DataFrame], negative: dict[str, Data
             out = part
         else:
             on = [c for c in part.columns if c in out.columns]
-            out = out.join(part, on) if on else out.crossJoin(F.broadcast(part.limit(1)) if part.columns == ["v__"] else part)
+            out = out.join(part, on) if on else out.crossJoin(F.broadcast(part.limit(1)) if part.columns == ["v__"] else checked_broadcast(part))
     for lit in rule.body:
         if isinstance(lit, Cmp):
             out = out.where(_OPS[lit.op](_column(lit.left), _column(lit.right)))
@@ -250,6 +250,8 @@ def _stratum(rules: list[Rule], env: dict[str, DataFrame], strategy: str, negati
         for p in _order(rules, heads):
             state |= {p: _apply([r for r in rules if r.head.pred == p], {**env, **state}, negative)}
         return state
+    first = fresh(empty, None)
+    empty = _typed(empty, first, lambda e: fresh(e, None))
     state = {p: written(x) for p, x in {**empty, **fresh(empty, None)}.items()}
     deltas = state
     for _ in range(most_rounds):
@@ -262,6 +264,17 @@ def _stratum(rules: list[Rule], env: dict[str, DataFrame], strategy: str, negati
     raise RuntimeError(f"no fixpoint in {most_rounds} rounds")
 
 
+def _typed(empty: dict[str, DataFrame], found: dict[str, DataFrame], again) -> dict[str, DataFrame]:
+    """Empty relations with the column types that the rules give, so recursion keeps the types of its base."""
+    for _ in range(len(empty) + 1):
+        kinds = {p: found[p].schema if p in found else e.schema for p, e in empty.items()}
+        if all(kinds[p] == e.schema for p, e in empty.items()):
+            break
+        empty = {p: e.sparkSession.createDataFrame([], kinds[p]) for p, e in empty.items()}
+        found = again(empty)
+    return empty
+
+
 def _apply(rules: list[Rule], env: dict[str, DataFrame], negative: dict[str, DataFrame] | None) -> DataFrame:
     out = compile_rule(rules[0], env, negative)
     for r in rules[1:]:

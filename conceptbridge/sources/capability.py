@@ -33,7 +33,12 @@ class Source:
     pushable: dict[str, dict[str, frozenset]] = field(default_factory=dict)
     required: dict[str, frozenset] = field(default_factory=dict)
     templates: dict[str, Callable[..., DataFrame]] = field(default_factory=dict)
+    #: Logic rules over inputs (predicate -> class and columns), and the columns of the classes they derive.
     rules: list = field(default_factory=list)
+    inputs: dict[str, tuple[str, tuple[str, ...]]] = field(default_factory=dict)
+    derived: dict[str, tuple[str, ...]] = field(default_factory=dict)
+    #: Checks that give rows of the class ic, by name.
+    constraints: dict[str, Callable[[], DataFrame]] = field(default_factory=dict)
 
     def capabilities(self, spark: SparkSession) -> DataFrame:
         """src, cls, kind, attr, mode."""
@@ -43,6 +48,19 @@ class Source:
         rows += [(self.name, t, "template", "", "call") for t in self.templates]
         return spark.createDataFrame(rows, "src string, cls string, kind string, attr string, mode string")
 
+    def call(self, template: str, **slots) -> DataFrame:
+        """A query template with its slots bound."""
+        if template not in self.templates:
+            raise ValueError(f"{self.name} has no template {template}; it has {sorted(self.templates)}")
+        return self.templates[template](**slots)
+
+    def virtual(self, cls: str) -> DataFrame:
+        """A class that the source's rules derive from its extents."""
+        from ..plans.rules import evaluate
+
+        env = {p: self.extents[c]().select(*columns) for p, (c, columns) in self.inputs.items()}
+        return evaluate(self.rules, env)[cls].toDF(*self.derived[cls])
+
     def split(self, cls: str, preds: list[Predicate]) -> tuple[list[Predicate], list[Predicate]]:
         """(pushed, residual): what the source evaluates, and what is left to the mediator."""
         ok = self.pushable.get(cls, {})
@@ -121,9 +139,26 @@ class _RowsReader(DataSourceReader):
                 yield f
 
     def partitions(self) -> list[InputPartition]:
-        return [InputPartition(self.path)]
+        """One for each row group, so a large file is read by many tasks."""
+        with self._open() as f:
+            return [InputPartition(k) for k in range(f.num_row_groups)] or [InputPartition(None)]
 
-    def read(self, partition: InputPartition) -> Iterator:
+    def _open(self):
         import pyarrow.parquet as pq
+        from pyarrow.fs import FileSystem
+
+        store, inside = FileSystem.from_uri(self.path) if "://" in self.path else FileSystem.from_uri(f"file://{self.path}")
+        return pq.ParquetFile(store.open_input_file(inside))
 
-        yield from pq.read_table(partition.value, columns=self.columns, filters=self.bound or None).to_batches()
+    def read(self, partition: InputPartition) -> Iterator:
+        import pyarrow.compute as pc
+
+        if partition.value is None:
+            return
+        needed = [*self.columns, *[a for a, _, _ in self.bound if a not in self.columns]]
+        with self._open() as f:
+            for batch in f.iter_batches(row_groups=[partition.value], columns=needed):
+                for attr, _, value in self.bound:
+                    batch = batch.filter(pc.equal(batch.column(attr), value))
+                if len(batch):
+                    yield batch.select(self.columns)

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
 from ..functions.terms import concept
-from ..storage import workspace
+from ..storage import checked_broadcast, workspace
 
 
 def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -42,10 +42,26 @@ def checked(events: DataFrame, holds) -> tuple[DataFrame, DataFrame]:
 
 
 def run_to_end(df: DataFrame, name: str, mode: str = "complete") -> DataFrame:
-    """All available input through the query into a memory table."""
-    q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", workspace(df.sparkSession)).trigger(availableNow=True).start()
+    """All available input through the query into Parquet under the shared folder; complete results replace the ones before."""
+    spark, where = df.sparkSession, workspace(df.sparkSession)
+    out = df.writeStream.queryName(name).outputMode(mode).option("checkpointLocation", workspace(spark)).trigger(availableNow=True)
+    if mode == "append":
+        q = out.format("parquet").option("path", where).start()
+    else:
+        q = out.foreachBatch(lambda batch, _: batch.write.mode("overwrite").parquet(where)).start()
     q.awaitTermination()
-    return df.sparkSession.table(name)
+    return spark.read.schema(df.schema).parquet(where)
+
+
+def sliding_counts(events: DataFrame, length: str = "2 days", step: str = "1 day", delay: str = "3650 days") -> DataFrame:
+    """start, concept, n over windows that overlap; rows later than the delay are dropped."""
+    anchored = events.withWatermark("at", delay).withColumn("concept", concept("event", F.col("event_type")))
+    return anchored.groupBy(F.window("at", length, step).alias("w"), "concept").agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("start"), "concept", "n")
+
+
+def sessions(events: DataFrame, by: str = "user_id", gap: str = "1 day", delay: str = "3650 days") -> DataFrame:
+    """by, start, end, n: runs of a key's events with no pause of the gap or longer."""
+    return events.withWatermark("at", delay).groupBy(by, F.session_window("at", gap).alias("w")).agg(F.count(F.lit(1)).alias("n")).select(by, F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")
 
 
 def maintain_index(stream: DataFrame, path: str, source: str = "events", cls: str = "event") -> StreamingQuery:
@@ -65,4 +81,4 @@ def read_index(spark: SparkSession, path: str) -> DataFrame:
 def enriched(stream: DataFrame, below: DataFrame, lookup: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
     """Stream-static join with a map segment (root, node, depth): each event under every concept above it."""
     anchored = stream.withColumn("node", concept("event", F.col("event_type")))
-    return anchored.join(F.broadcast(below), "node")
+    return anchored.join(checked_broadcast(below), "node")

@@ -7,6 +7,7 @@ from ..operators import lattice, registration
 from ..operators.aggregate import aggregate_over_map
 from ..operators.commerce import commerce_map, geography, measurements, shipments, table
 from ..plans import mediator as med
+from ..storage import written
 from .registry import workload
 
 ORGANISM, PLACE = "BUILDING", "nation:NATION_19"
@@ -21,10 +22,22 @@ def step1(spark, d):
     return med.bindings(_mediator(spark, d).sources["T"], ORGANISM, PLACE)[1].select("place", "kind").distinct()
 
 
-@workload("step2_sources", """WITH idx AS (SELECT DISTINCT 'measures' AS src, 'measure' AS cls, place AS c FROM measure UNION SELECT 'measures', 'measure', kind FROM measure
-    UNION SELECT 'parts', 'part', 'item:' || p_name FROM part UNION SELECT 'parts', 'part', 'ptype:' || p_type FROM part UNION SELECT 'text', 'document', 'lang:' || lang FROM documents UNION SELECT 'events', 'event', 'event:' || event_type FROM events)
-    SELECT DISTINCT src, cls FROM idx WHERE c IN (SELECT s.x FROM star s JOIN bound b ON s.y = b.place) INTERSECT SELECT DISTINCT src, cls FROM idx WHERE c IN (SELECT s.x FROM star s JOIN bound b ON s.y = b.kind)""", map_=True, facts=True)
+_OBJECTS = """obj(src, cls, p, k) AS (SELECT DISTINCT 'measures', 'measure', place, kind FROM measure
+    UNION SELECT 'parts', 'part', 'item:' || p_name, 'ptype:' || p_type FROM part UNION SELECT 'text', 'document', 'lang:' || lang, NULL FROM documents
+    UNION SELECT 'events', 'event', 'event:' || event_type, NULL FROM events UNION SELECT 'catalogue', 'entry', 'nation:' || n_name, NULL FROM customer JOIN nation ON c_nationkey = n_nationkey
+    UNION SELECT 'catalogue', 'entry', NULL, 'ptype:' || p_type FROM part)"""
+
+
+@workload("step2_sources", f"WITH {_OBJECTS} SELECT DISTINCT src, cls FROM obj WHERE EXISTS (SELECT 1 FROM bound b JOIN star s ON s.y = b.place JOIN star t ON t.y = b.kind WHERE s.x = obj.p AND t.x = obj.k)", map_=True, facts=True)
 def step2(spark, d):
+    """The catalogue has all places and all kinds, but nothing at both."""
+    m = _mediator(spark, d)
+    return registration.select_sources_for_pairs(m.joint_index(), m.dm, med.bindings(m.sources["T"], ORGANISM, PLACE)[1])
+
+
+@workload("step2_sources_separately", f"WITH {_OBJECTS} SELECT DISTINCT src, cls FROM obj JOIN star s ON s.x = obj.p JOIN bound b ON s.y = b.place INTERSECT SELECT DISTINCT src, cls FROM obj JOIN star s ON s.x = obj.k JOIN bound b ON s.y = b.kind", map_=True, facts=True)
+def step2_separately(spark, d):
+    """The weaker selection that lets the decoy in: data for some place, and for some kind."""
     m = _mediator(spark, d)
     b = med.bindings(m.sources["T"], ORGANISM, PLACE)[1]
     return registration.select_sources(m.index(), m.dm, b.select(F.col("place").alias("concept")).distinct(), b.select(F.col("kind").alias("concept")).distinct())
@@ -33,8 +46,8 @@ def step2(spark, d):
 @workload("step3_items", "SELECT DISTINCT item, kind, place FROM measure SEMI JOIN bound USING (place, kind, item) WHERE organism = 'BUILDING'", map_=True, facts=True)
 def step3(spark, d):
     m = _mediator(spark, d)
-    b = med.bindings(m.sources["T"], ORGANISM, PLACE)[1]
-    facts = m.sources["P"].query("measure", [med.Predicate("c_mktsegment", "=", ORGANISM)])[1]
+    b = written(med.bindings(m.sources["T"], ORGANISM, PLACE)[1])
+    facts = m.sources["measures"].query("measure", [med.Predicate("c_mktsegment", "=", ORGANISM), *med.base_predicates(b, med.BASE)])[1]
     return med.bind_join(facts, b, ["place", "kind", "item"]).select("item", "kind", "place").distinct()
 
 
@@ -80,7 +93,19 @@ def no_pushdown(spark, d):
     return med.answer(_mediator(spark, d), ORGANISM, PLACE, pushdown=False, select=False).df
 
 
-@workload("answer_trace")
+_TRACE = """WITH pushed AS (SELECT count(*) AS n FROM shipment WHERE organism = 'BUILDING' AND sending_place = 'nation:NATION_19'), plain AS (SELECT count(*) AS n FROM shipment),
+    b AS (SELECT DISTINCT place, kind FROM bound), some AS (SELECT count(*) AS n FROM measure WHERE organism = 'BUILDING' AND place IN (SELECT place FROM bound) AND kind IN (SELECT kind FROM bound) AND item IN (SELECT item FROM bound)),
+    f AS (SELECT DISTINCT item, kind, place FROM measure SEMI JOIN bound USING (place, kind, item) WHERE organism = 'BUILDING'), n AS (SELECT item, kind, count(*) AS k FROM f GROUP BY item, kind),
+    cm AS (SELECT item, kind, g.x AS b FROM f JOIN geo_up g ON f.place = g.y JOIN n USING (item, kind) GROUP BY item, kind, g.x, k HAVING count(*) = k),
+    roots AS (SELECT item, kind, b AS root FROM cm WHERE NOT EXISTS (SELECT 1 FROM cm c2 JOIN geo_tc t ON t.y = c2.b WHERE c2.item = cm.item AND c2.kind = cm.kind AND t.x = cm.b)),
+    a AS (SELECT DISTINCT m.item, m.kind, r.root, m.place FROM measure m JOIN roots r ON m.item = r.item AND m.kind = r.kind JOIN geo_up g ON g.x = r.root AND g.y = m.place WHERE m.organism = 'BUILDING'),
+    v(step, what, pushed, plain) AS (SELECT '1', 'rows sent by T', (SELECT n FROM pushed), (SELECT n FROM plain) UNION ALL SELECT '1', 'bindings', (SELECT count(*) FROM b), (SELECT count(*) FROM b)
+    UNION ALL SELECT '2', 'sources registered', 5, 5 UNION ALL SELECT '2', 'sources contacted', 1, 5 UNION ALL SELECT '3', 'rows sent by P', (SELECT n FROM some), (SELECT count(*) FROM measure)
+    UNION ALL SELECT '3', 'groups', (SELECT count(*) FROM n), (SELECT count(*) FROM n) UNION ALL SELECT '4', 'answer rows', (SELECT count(*) FROM a), (SELECT count(*) FROM a))
+    SELECT step, what, pushed::BIGINT AS n, 'pushed' AS plan FROM v UNION ALL SELECT step, what, plain::BIGINT, 'plain' FROM v"""
+
+
+@workload("answer_trace", _TRACE, map_=True, facts=True)
 def trace(spark, d):
     m = _mediator(spark, d)
     a = med.answer(m, ORGANISM, PLACE, traced=True).trace_frame().withColumn("plan", F.lit("pushed"))
@@ -113,8 +138,8 @@ _SUM = "sum(amount::DECIMAL(18,2))::DOUBLE"
 for _n, _a, _v in (("view", "sum", _SUM), ("count", "count", "count(*)::DOUBLE"), ("min", "min", "min(amount)"), ("max", "max", "max(amount)"), ("avg", "avg", f"round({_SUM} / count(*), 6)"), ("stddev", "stddev", "round(stddev_samp(amount), 6)")):
     workload(f"distribution_{_n}", _sql(_v), map_=True, facts=True)(_over(_a))
 workload("distribution_per_path", _sql(_SUM, "World"), map_=True, facts=True)(_over(root="World", dedupe="per_path"))
-workload("distribution_approx_distinct")(_over("approx_distinct"))
-workload("distribution_median")(_over("median"))
+workload("distribution_approx_distinct", None)(_over("approx_distinct"))
+workload("distribution_median", _sql("median(amount)"), map_=True, facts=True)(_over("median"))
 workload("distribution_levels", f"SELECT 'World' AS root, NULL::VARCHAR AS node, 2 AS depth, {_SUM} AS value, count(*) AS n FROM (SELECT * FROM {_M}) m", map_=True, facts=True)(_over(mode="level", root="World"))
 workload("distribution_subtree", f"SELECT 'World' AS root, g.x AS node, CASE WHEN g.x = 'World' THEN 0 WHEN g.x LIKE 'region:%' THEN 1 ELSE 2 END AS depth, {_SUM} AS value, count(*) AS n FROM (SELECT * FROM {_M}) m JOIN geo_up g ON m.place = g.y GROUP BY g.x", map_=True, facts=True)(_over(mode="subtree", root="World"))
 

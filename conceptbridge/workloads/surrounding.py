@@ -5,6 +5,7 @@ from pyspark.sql import functions as F
 
 from ..functions.terms import cosine, money
 from ..operators.commerce import table
+from ..storage import checked_broadcast
 from .registry import workload
 
 
@@ -132,7 +133,7 @@ def vector_anchor(spark, d):
     v = table(spark, d, "embeddings")
     flat = v.select("label", F.posexplode("embedding").alias("i", "x")).groupBy("label", "i").agg(F.avg("x").alias("m"))
     cent = flat.groupBy("label").agg(F.array_sort(F.collect_list(F.struct("i", "m"))).alias("s")).select(F.col("label").alias("near"), F.transform("s", lambda s: s["m"]).alias("c"))
-    scored = v.join(F.broadcast(cent)).withColumn("score", cosine(F.col("embedding"), F.col("c")))
+    scored = v.crossJoin(checked_broadcast(cent)).withColumn("score", cosine(F.col("embedding"), F.col("c")))
     return scored.groupBy("vec_id", "label").agg(F.max_by("near", F.struct("score", -F.col("near"))).alias("anchor"))
 
 

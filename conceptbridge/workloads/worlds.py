@@ -8,12 +8,14 @@ from ..operators.commerce import commerce_map, measurements, table
 from ..plans import baselines as b
 from ..plans import mediator as med
 from ..sources.capability import Predicate, feasible_order
+from ..storage import checked_broadcast
 from .registering import _IDX
 from .registry import workload
 
 
-@workload("federate_by_concept", f"""WITH {_IDX}, e(x, y) AS (SELECT x, y FROM base UNION SELECT y, x FROM isa), r(n) AS (SELECT 'Country' UNION SELECT e.y FROM r JOIN e ON r.n = e.x)
-    SELECT concept, src, cls, count(*) AS n FROM idx WHERE concept IN (SELECT n FROM r) GROUP BY ALL""", map_=True)
+@workload("federate_by_concept", f"""WITH {_IDX}, every AS (SELECT * FROM idx UNION ALL SELECT 'nation:' || n_name, 'catalogue', 'entry', c_custkey::VARCHAR FROM customer JOIN nation ON c_nationkey = n_nationkey UNION ALL SELECT DISTINCT 'ptype:' || p_type, 'catalogue', 'entry', p_type FROM part),
+    e(x, y) AS (SELECT x, y FROM base UNION SELECT y, x FROM isa), r(n) AS (SELECT 'Country' UNION SELECT e.y FROM r JOIN e ON r.n = e.x)
+    SELECT concept, src, cls, count(*) AS n FROM every WHERE concept IN (SELECT n FROM r) GROUP BY ALL""", map_=True)
 def federate(spark, d):
     return med.commerce_mediator(spark, d).federate("Country").groupBy("concept", "src", "cls").agg(F.count(F.lit(1)).alias("n"))
 
@@ -43,15 +45,36 @@ def structural(spark, d):
     return found.agg(F.count(F.lit(1)).alias("pairs")).select(F.lit("structural").alias("method"), "pairs")
 
 
+def _reachable_pairs(spark, d):
+    """The pairs that the map relates, by a plain search over its edges; both ends are metadata."""
+    up, links = {}, {}
+    for e in commerce_map(spark, d).edges.collect():
+        (up if e.role == "isa" else links).setdefault(e.src_c, set()).add(e.dst_c)
+
+    def above(c):
+        seen, front = {c}, [c]
+        while front:
+            front = [n for x in front for n in up.get(x, ()) if n not in seen and not seen.add(n)]
+        return seen
+
+    sales, text = _worlds(spark, d)
+    langs = {r.lang: above(r.lang) for r in text.collect() if r.lang}
+    reach = {r.place: set().union(*[above(y) for x in above(r.place) for y in links.get(x, ())]) for r in sales.collect()}
+    return {(p, t) for p, ys in reach.items() for t, own in langs.items() if ys & own}
+
+
 @workload("correlate_recall", """WITH s AS (SELECT DISTINCT 'nation:' || n_name AS place FROM customer JOIN nation ON c_nationkey = n_nationkey), t AS (SELECT DISTINCT 'lang:' || lang AS lang FROM documents),
     f AS (SELECT DISTINCT s.place, t.lang FROM s JOIN two_sided d ON d.x = s.place JOIN star k ON k.y = d.y JOIN t ON t.lang = k.x)
     SELECT 'map' AS method, (SELECT count(*) FROM f) AS pairs, 1.0::DOUBLE AS recall UNION ALL SELECT 'structural', 0, 0.0 UNION ALL SELECT 'gav', 0, 0.0""", map_=True)
 def recall(spark, d):
-    found = correlate(spark, d).select("place", "lang").distinct().count()
+    pairs = correlate(spark, d).select("place", "lang").distinct()
+    found = pairs.count()
+    right = _reachable_pairs(spark, d)
+    share = len(right & {(r.place, r.lang) for r in pairs.collect()}) / len(right)
     plain = b.structural_join(*_worlds(spark, d)).count()
     sales, text = _worlds(spark, d)
     direct = commerce_map(spark, d).role("has_a").join(sales, F.col("x") == F.col("place")).join(text, F.col("y") == F.col("lang")).count()
-    rows = [("map", found, 1.0), ("structural", plain, plain / found), ("gav", direct, direct / found)]
+    rows = [("map", found, share), ("structural", plain, plain / found), ("gav", direct, direct / found)]
     return spark.createDataFrame(rows, "method string, pairs long, recall double")
 
 
@@ -70,19 +93,21 @@ def browse(spark, d):
 
 @workload("agg_pushdown", "SELECT item, sum(amount::DECIMAL(18,2))::DOUBLE AS total, count(*) AS n FROM measure WHERE kind = 'ptype:ECONOMY' GROUP BY item", map_=True, facts=True)
 def pushed_aggregate(spark, d):
-    p = med.commerce_sources(spark, d)[1]
+    p = med.commerce_sources(spark, d)["measures"]
     return p.aggregate("measure", [med.concept_predicate("ptype:ECONOMY", {"ptype": "p_type"})], ["item"], F.sum(F.col("amount").cast("decimal(18,2)")).cast("double").alias("total"), F.count(F.lit(1)).alias("n"))
 
 
-@workload("capabilities")
+@workload("capabilities", """SELECT * FROM (VALUES ('T', 'shipment', 'key', 'sending_unit', 'browse'), ('T', 'from_place', 'template', '', 'call'), ('measures', 'measure', 'key', 'l_orderkey', 'browse')) t(src, cls, kind, attr, mode)
+    UNION ALL SELECT 'T', 'shipment', 'bind', a, m FROM (VALUES ('c_mktsegment'), ('s_nation')) x(a), (VALUES ('='), ('in')) y(m)
+    UNION ALL SELECT 'measures', 'measure', 'bind', a, m FROM (VALUES ('item'), ('c_nation'), ('p_type'), ('c_mktsegment')) x(a), (VALUES ('='), ('in')) y(m)""")
 def capabilities(spark, d):
-    t, p = med.commerce_sources(spark, d)
-    return t.capabilities(spark).union(p.capabilities(spark))
+    s = med.commerce_sources(spark, d)
+    return s["T"].capabilities(spark).union(s["measures"].capabilities(spark))
 
 
 @workload("residual_predicates", "SELECT item, count(*) AS n FROM measure WHERE place = 'nation:NATION_3' AND amount > 25 GROUP BY item", map_=True, facts=True)
 def residual(spark, d):
-    p = med.commerce_sources(spark, d)[1]
+    p = med.commerce_sources(spark, d)["measures"]
     left = p.query("measure", [Predicate("c_nation", "=", "NATION_3"), Predicate("amount", ">", 25)])[1]
     return left.groupBy("item").agg(F.count(F.lit(1)).alias("n"))
 
@@ -120,7 +145,7 @@ def gav(spark, d):
     m = measurements(spark, d)
     below = c.descend(commerce_map(spark, d).part_links(), "region:ASIA").select(F.col("node").alias("place"))
     one = lambda df, n: df.agg(F.count(F.lit(1)).alias("n")).select(F.lit(n).alias("method"), "n")
-    return one(b.gav(m, "region:ASIA"), "gav").union(one(m.join(F.broadcast(below), "place", "left_semi"), "map"))
+    return one(b.gav(m, "region:ASIA"), "gav").union(one(m.join(checked_broadcast(below), "place", "left_semi"), "map"))
 
 
 @workload("baseline_eav", "SELECT s_suppkey::VARCHAR AS entity, s_name, s_nationkey::VARCHAR AS s_nationkey FROM supplier")

@@ -49,7 +49,7 @@ def test_push_down_changes_rows_not_answers(spark, sf):
     pushed, plain = med.answer(m, "BUILDING", "nation:NATION_19", traced=True), med.answer(m, "BUILDING", "nation:NATION_19", pushdown=False, select=False, traced=True)
     assert key(pushed) == key(plain) and pushed.df.count() > 0
     rows = lambda a: {w: n for _, w, n in a.trace}
-    assert rows(pushed)["rows sent by T"] < rows(plain)["rows sent by T"] and rows(pushed)["sources contacted"] == 1
+    assert rows(pushed)["rows sent by T"] < rows(plain)["rows sent by T"] and rows(pushed)["sources contacted"] == 1 and rows(plain)["sources contacted"] == 5
 
 
 def test_capabilities(spark, sf):
