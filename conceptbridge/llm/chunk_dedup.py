@@ -20,7 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import ship, workspace, written
+from .common import ship
 from .shingles import _IS_SPACE, mixed
 
 WINDOW = 16  # bytes that decide on a boundary
@@ -127,7 +127,8 @@ def chunks(docs: DataFrame) -> DataFrame:
 def repeats(found: DataFrame) -> DataFrame:
     """owner, doc_id, place, more of the chunks that an earlier document has.
 
-    Most chunks are in one document only and are left out before the join.
+    Chunks are cut twice, for the owners and for the join: that costs less than writing them, which takes as much
+    disk as the texts.
     """
     owners = found.groupBy("digest", "check").agg(F.min("doc_id").alias("owner"), F.max("doc_id").alias("last")).where("owner < last").select("digest", "check", "owner")
     return found.join(owners, ["digest", "check"]).where("doc_id <> owner").select("owner", "doc_id", "place", "more")
@@ -143,7 +144,7 @@ def repeated_spans(docs: DataFrame, least_span: int = LEAST_SPAN, least_words: i
     has them.  Null and empty texts, rows without an id and empty tables give no rows; rows of
     one doc_id are one document.  Other columns are not read.
     """
-    again = repeats(written(chunks(docs), workspace(docs.sparkSession)))
+    again = repeats(chunks(docs))
     every = F.concat(F.array("place"), F.coalesce("more", F.expr("cast(array() as array<struct<at:long,words:int>>)")))
     placed = again.select("doc_id", "owner", F.explode(every).alias("place")).select("doc_id", "owner", "place.*")
     word = lambda k: F.shiftright("words", k * _WORD_BITS).bitwiseAND((1 << _WORD_BITS) - 1)
