@@ -5,6 +5,7 @@ Bulk data stays in wide class extents; only metadata takes the form of facts.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -34,6 +35,45 @@ class ConceptualModel:
     relations: dict[str, DataFrame] = field(default_factory=dict)
     derived: dict[tuple[str, str], Column] = field(default_factory=dict)
     defaults: list[tuple[str, str, str]] = field(default_factory=list)
+    constraints: dict[str, Callable[[], DataFrame]] = field(default_factory=dict)
+    #: Rows of the instance forms that came with a model in generic form.
+    given: dict[str, DataFrame] = field(default_factory=dict)
+
+    def constraint(self, name: str, check: Callable[[], DataFrame]) -> ConceptualModel:
+        self.constraints[name] = check
+        return self
+
+    def role(self, relation: str, role: str) -> DataFrame:
+        """A relation's values in one role."""
+        return self.relations[relation].select(role)
+
+    def ic(self) -> DataFrame:
+        """constraint, witness, args: what breaks the declared constraints and those that relation kinds imply.
+
+        The first role of a composition is the part, which has one whole at most; values of a role are
+        in the extent of its class, if the model has that.
+        """
+        from ..operators import constraints as ic
+
+        found = [check() for check in self.constraints.values()]
+        kinds = {name: kind for name, _, _, _, kind, _ in self.rows["relation"]}
+        for name, df in self.relations.items():
+            if kinds[name] == "composition":
+                found.append(ic.composition(df, df.columns[0], df.columns[1], f"one_whole_of_{name}"))
+            for _, _, role, cls, _, _ in (r for r in self.rows["relation"] if r[0] == name):
+                if cls in self.extents:
+                    extent, key = self.extents[cls]
+                    found.append(ic.inclusion(df, role, extent, key, f"{role}_of_{name}"))
+        return ic.union(*found) if found else self.spark.createDataFrame([], "constraint string, witness string, args array<string>")
+
+    def part_links(self) -> DataFrame:
+        """x (whole), y (part) of all aggregations and compositions, whose closure reaches parts of parts."""
+        kinds = {name: kind for name, _, _, _, kind, _ in self.rows["relation"]}
+        out = self.spark.createDataFrame([], "x string, y string")
+        for name, df in self.relations.items():
+            if kinds[name] in ("aggregation", "composition"):
+                out = out.union(df.select(F.col(df.columns[1]).cast("string"), F.col(df.columns[0]).cast("string")))
+        return out
 
     def instance(self, df: DataFrame, cls: str, key: str) -> ConceptualModel:
         self.extents[cls] = (df, key)
@@ -70,10 +110,15 @@ class ConceptualModel:
         return self.spark.createDataFrame([(n,) for n in sorted(names)], "cls string")
 
     def to_gcm(self) -> dict[str, DataFrame]:
-        """The six forms as DataFrames; instances from the extents' keys."""
-        out = {f: self.frame(f) for f in FORMS}
+        """The six forms as DataFrames: instances from the extents' keys, method values from their columns."""
+        out = {f: self.frame(f).unionByName(self.given[f]) if f in self.given else self.frame(f) for f in FORMS}
         for cls, (df, key) in self.extents.items():
             out["instance"] = out["instance"].unionByName(df.select(F.col(key).cast("string").alias("obj"), F.lit(cls).alias("cls"), F.lit(self.src).alias("src")))
+            names = [m for c, m, *_ in self.rows["method"] if c == cls and m in df.columns]
+            if names:
+                each = F.explode(F.array(*[F.struct(F.lit(n).alias("method"), F.col(n).cast("string").alias("value")) for n in names]))
+                values = df.select(F.col(key).cast("string").alias("obj"), each.alias("m")).where("m.value is not null").select("obj", "m.method", "m.value", F.lit(self.src).alias("src"))
+                out["method_inst"] = out["method_inst"].unionByName(values)
         for name, df in self.relations.items():
             pairs = F.create_map(*[x for c in df.columns for x in (F.lit(c), F.col(c).cast("string"))])
             out["relation_inst"] = out["relation_inst"].unionByName(df.select(F.lit(name).alias("rel"), pairs.alias("args"), F.lit(self.src).alias("src")))
@@ -81,8 +126,8 @@ class ConceptualModel:
 
     @staticmethod
     def from_gcm(spark: SparkSession, src: str, forms: dict[str, DataFrame]) -> ConceptualModel:
-        """A model from its metadata forms; extents stay with their source."""
-        m = ConceptualModel(spark, src)
+        """A model from its six forms: metadata are collected, the instance forms stay as they are."""
+        m = ConceptualModel(spark, src, given={f: forms[f] for f in ("instance", "method_inst", "relation_inst") if f in forms})
         for f in ("subclass", "method", "relation"):
             m.rows[f] = [tuple(r) for r in forms[f].collect()]
         return m
@@ -95,6 +140,12 @@ class ConceptualModel:
             m.method(cls, name, result)
         return m
 
+    def publish(self) -> None:
+        """Temp views gcm_<form> of the six forms, and ic of the model, for SQL users."""
+        for form, df in self.to_gcm().items():
+            df.createOrReplaceTempView(f"gcm_{form}")
+        self.ic().createOrReplaceTempView(f"ic_{self.src}")
+
     def catalog(self, form: str) -> DataFrame:
         return self.classes() if form == "class" else self.frame(form)
 

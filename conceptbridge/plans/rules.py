@@ -189,6 +189,22 @@ def is_recursive(rules: list[Rule]) -> bool:
     return any(h in _reach(dep, h) for h in dep)
 
 
+def reified(relations: dict[str, DataFrame]) -> DataFrame:
+    """holds(r, x, y): binary relations as rows, so that rules may have variables for relations.
+
+    Bulk relations are read where a rule needs them; a constant in the place of r prunes the others.
+    """
+    parts = [df.toDF("x", "y").select(F.lit(name).alias("r"), F.col("x").cast("string").alias("x"), F.col("y").cast("string").alias("y")) for name, df in relations.items()]
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return out
+
+
+def unreified(holds: DataFrame, relation: str) -> DataFrame:
+    return holds.where(F.col(holds.columns[0]) == relation).select(*holds.columns[1:]).toDF("x", "y")
+
+
 def has_function_terms(rules: list[Rule]) -> bool:
     return any(isinstance(a, Term) for r in rules for a in r.head.args)
 

@@ -94,13 +94,13 @@ def no_pushdown(spark, d):
 
 
 _TRACE = """WITH pushed AS (SELECT count(*) AS n FROM shipment WHERE organism = 'BUILDING' AND sending_place = 'nation:NATION_19'), plain AS (SELECT count(*) AS n FROM shipment),
-    b AS (SELECT DISTINCT place, kind FROM bound), some AS (SELECT count(*) AS n FROM measure WHERE organism = 'BUILDING' AND place IN (SELECT place FROM bound) AND kind IN (SELECT kind FROM bound) AND item IN (SELECT item FROM bound)),
+    b AS (SELECT DISTINCT place, kind FROM bound), near AS (SELECT count(*) AS n FROM measure WHERE organism = 'BUILDING' AND place IN (SELECT place FROM bound) AND kind IN (SELECT kind FROM bound) AND item IN (SELECT item FROM bound)),
     f AS (SELECT DISTINCT item, kind, place FROM measure SEMI JOIN bound USING (place, kind, item) WHERE organism = 'BUILDING'), n AS (SELECT item, kind, count(*) AS k FROM f GROUP BY item, kind),
     cm AS (SELECT item, kind, g.x AS b FROM f JOIN geo_up g ON f.place = g.y JOIN n USING (item, kind) GROUP BY item, kind, g.x, k HAVING count(*) = k),
     roots AS (SELECT item, kind, b AS root FROM cm WHERE NOT EXISTS (SELECT 1 FROM cm c2 JOIN geo_tc t ON t.y = c2.b WHERE c2.item = cm.item AND c2.kind = cm.kind AND t.x = cm.b)),
     a AS (SELECT DISTINCT m.item, m.kind, r.root, m.place FROM measure m JOIN roots r ON m.item = r.item AND m.kind = r.kind JOIN geo_up g ON g.x = r.root AND g.y = m.place WHERE m.organism = 'BUILDING'),
     v(step, what, pushed, plain) AS (SELECT '1', 'rows sent by T', (SELECT n FROM pushed), (SELECT n FROM plain) UNION ALL SELECT '1', 'bindings', (SELECT count(*) FROM b), (SELECT count(*) FROM b)
-    UNION ALL SELECT '2', 'sources registered', 5, 5 UNION ALL SELECT '2', 'sources contacted', 1, 5 UNION ALL SELECT '3', 'rows sent by P', (SELECT n FROM some), (SELECT count(*) FROM measure)
+    UNION ALL SELECT '2', 'sources registered', 5, 5 UNION ALL SELECT '2', 'sources contacted', 1, 5 UNION ALL SELECT '3', 'rows sent by P', (SELECT n FROM near), (SELECT count(*) FROM measure)
     UNION ALL SELECT '3', 'groups', (SELECT count(*) FROM n), (SELECT count(*) FROM n) UNION ALL SELECT '4', 'answer rows', (SELECT count(*) FROM a), (SELECT count(*) FROM a))
     SELECT step, what, pushed::BIGINT AS n, 'pushed' AS plan FROM v UNION ALL SELECT step, what, plain::BIGINT, 'plain' FROM v"""
 
@@ -139,7 +139,7 @@ for _n, _a, _v in (("view", "sum", _SUM), ("count", "count", "count(*)::DOUBLE")
     workload(f"distribution_{_n}", _sql(_v), map_=True, facts=True)(_over(_a))
 workload("distribution_per_path", _sql(_SUM, "World"), map_=True, facts=True)(_over(root="World", dedupe="per_path"))
 workload("distribution_approx_distinct", None)(_over("approx_distinct"))
-workload("distribution_median", _sql("median(amount)"), map_=True, facts=True)(_over("median"))
+workload("distribution_median", _sql("quantile_disc(amount, 0.5)"), map_=True, facts=True)(_over("median"))
 workload("distribution_levels", f"SELECT 'World' AS root, NULL::VARCHAR AS node, 2 AS depth, {_SUM} AS value, count(*) AS n FROM (SELECT * FROM {_M}) m", map_=True, facts=True)(_over(mode="level", root="World"))
 workload("distribution_subtree", f"SELECT 'World' AS root, g.x AS node, CASE WHEN g.x = 'World' THEN 0 WHEN g.x LIKE 'region:%' THEN 1 ELSE 2 END AS depth, {_SUM} AS value, count(*) AS n FROM (SELECT * FROM {_M}) m JOIN geo_up g ON m.place = g.y GROUP BY g.x", map_=True, facts=True)(_over(mode="subtree", root="World"))
 

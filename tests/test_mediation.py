@@ -7,7 +7,7 @@ from conceptbridge.plans import baselines as b
 from conceptbridge.plans import mediator as med
 from conceptbridge.sources import xmlio
 from conceptbridge.sources.capability import Predicate, RowsSource, Source, feasible_order
-from conceptbridge.workloads.wire import METHODS, ROLES, SUBCLASSES
+from conceptbridge.workloads.wire import DOCUMENTS, METHODS, ROLES, SUBCLASSES
 
 
 def test_assertion_and_completeness(spark):
@@ -68,10 +68,12 @@ def test_capabilities(spark, sf):
 
 
 def test_plug_ins_give_one_model(spark):
-    found = {n: xmlio.translate(xmlio.documents(spark, xmlio.render(n, SUBCLASSES, METHODS, ROLES)), p, "S") for n, p in xmlio.PLUGINS.items()}
+    found = {n: xmlio.translate(xmlio.documents(spark, DOCUMENTS[n]), p, "S") for n, p in xmlio.PLUGINS.items()}
     for n in found:
         assert xmlio.same_gcm(found["native"], found[n]), n
-    assert found["er"]["relation"].count() == len(ROLES)
+    assert sorted((r.rel, r.pos, r.role, r.cls, r.kind) for r in found["er"]["relation"].collect()) == sorted(ROLES)
+    assert sorted((r.cls, r.method, r.result_cls, r.multi) for r in found["xsd"]["method"].collect()) == sorted(METHODS)
+    assert sorted((r.sub, r.sup) for r in found["rdfs"]["subclass"].collect()) == sorted(SUBCLASSES)
     with pytest.raises(xmlio.UnknownFormalism):
         xmlio.translate(xmlio.documents(spark, "<other/>"), xmlio.PLUGINS["er"], "S")
     with pytest.raises(xmlio.MalformedDocument):
