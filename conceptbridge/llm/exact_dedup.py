@@ -113,9 +113,9 @@ def text_sha256(text: str) -> Column:
     return F.sha2(F.encode(squeezed(F.col(text)), "UTF-8"), 256)
 
 
-def digested(docs: DataFrame) -> DataFrame:
-    """doc_id, digest (32 bytes) of the text after white space is squeezed."""
-    return docs.select("doc_id", F.unhex(text_sha256("text")).alias("digest"))
+def digested(docs: DataFrame, carry: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, digest (32 bytes) of the text after white space is squeezed, and the carried columns."""
+    return docs.select("doc_id", F.unhex(text_sha256("text")).alias("digest"), *carry)
 
 
 def _groups(rows: DataFrame, shards: int) -> DataFrame:
@@ -142,8 +142,8 @@ def probe(batch: DataFrame, index: DataFrame, shards: int) -> DataFrame:
     return found.withColumn("winner", F.expr(f"nullif(winner, {(1 << 63) - 1}L)"))
 
 
-def exact_dedup(docs: DataFrame) -> DataFrame:
-    """doc_id, keep_id, group_size, kept, text_sha256 for every row of docs.
+def exact_dedup(docs: DataFrame, carry: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, keep_id, group_size, kept, text_sha256 (and the carried columns) for every row of docs.
 
     The lower half of the id range is history: its digests fill the index.  The rows above
     it, and rows without an id, are looked up as the arriving batch.  Of equal texts the
@@ -152,7 +152,7 @@ def exact_dedup(docs: DataFrame) -> DataFrame:
     is the winner; an empty table gives an empty result; other columns are ignored.
     """
     spark = docs.sparkSession
-    rows = written(digested(docs), workspace(spark))  # texts are read once; digests serve all that follows
+    rows = written(digested(docs, carry), workspace(spark))  # texts are read once; digests serve all that follows
     bounds = rows.agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.count(F.lit(1)).alias("n")).first()
     cut = None if bounds.lo is None else (bounds.lo + bounds.hi) // 2
     shards = shards_for(spark, bounds.n, DIGESTS_PER_SHARD)
@@ -164,5 +164,5 @@ def exact_dedup(docs: DataFrame) -> DataFrame:
     return rows.join(winners, "digest").select(
         "doc_id", "keep_id", "group_size",
         F.coalesce(F.col("doc_id") == F.col("keep_id"), F.col("keep_id").isNull()).alias("kept"),
-        F.lower(F.hex("digest")).alias("text_sha256"),
+        F.lower(F.hex("digest")).alias("text_sha256"), *carry,
     )
