@@ -14,6 +14,8 @@ from conceptbridge.llm.common import forget, table, workspace, written
 
 #: A document is rejected if no language has this share of it; texts without letters always are.
 LEAST_SHARE = 0.4
+#: Rows (16 bytes each) that a join may broadcast; above, it shuffles.
+BROADCAST_ROWS = 1_000_000
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -34,13 +36,27 @@ def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
     """Keeps one row of each text, of the document with the smallest id; one without an id only if no other has the text.
 
     Null counts as empty, and white space runs as one blank; of rows alike in id and text, the one
-    with the smallest raw text stays.  An empty table stays empty.
+    with the smallest xxhash64 of the raw text stays.  An empty table stays empty.  Rows are judged by
+    slim digests; texts meet only the list of rows that go, which is broadcast up to BROADCAST_ROWS.
     """
-    kept = exact_dedup.exact_dedup(docs).where("kept").select(F.col("doc_id").alias("kept_id"), F.col("text_sha256").alias("kept_text")).distinct()
-    rows = docs.select("doc_id", exact_dedup.text_sha256("text").alias("sha"), "text", F.struct(*docs.columns).alias("row"))
-    found = rows.join(kept, F.col("doc_id").eqNullSafe(F.col("kept_id")) & (F.col("sha") == F.col("kept_text")), "left_semi")
-    first = F.row_number().over(Window.partitionBy("doc_id", "sha").orderBy("text"))
-    return found.withColumn("nth", first).where("nth = 1").select("row.*")
+    where = workspace(spark)
+    hashed = F.xxhash64("text")
+    judged = written(exact_dedup.exact_dedup(docs.select("doc_id", "text", hashed.alias("text_hash")), ("text_hash",)), f"{where}/judged")
+    kept = judged.where("kept")
+    twice = kept.groupBy("doc_id", "text_sha256").agg(F.min("text_hash").alias("first"), F.count(F.lit(1)).alias("rows")).where("rows > 1")
+    twice = written(twice.select(F.col("doc_id").alias("id"), F.col("text_sha256").alias("sha"), "first"), f"{where}/twice")
+    others = kept.join(twice, F.col("doc_id").eqNullSafe(F.col("id")) & (F.col("text_sha256") == F.col("sha"))).where("text_hash <> first")
+    gone = judged.where("not kept").select("doc_id", "text_hash").union(others.select("doc_id", "text_hash")).distinct().toDF("id", "hash")
+    gone = written(gone, f"{where}/gone")
+    at = lambda other, column: docs.doc_id.eqNullSafe(other.id) & (hashed == other[column])
+    rest = docs.join(F.broadcast(gone) if gone.count() <= BROADCAST_ROWS else gone, at(gone, "hash"), "left_anti")
+    if twice.isEmpty():
+        return rest.select(*docs.columns)
+    # rows that are there several times: one of each
+    once = rest.join(twice, at(twice, "first"), "left_anti").select(*docs.columns)
+    again = rest.join(twice, at(twice, "first"), "left_semi").select(*docs.columns)
+    nth = F.row_number().over(Window.partitionBy("doc_id", hashed).orderBy(F.to_json(F.struct(*[c for c in docs.columns if c != "text"]))))
+    return once.union(again.withColumn("nth row", nth).where("`nth row` = 1").select(*docs.columns))
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
