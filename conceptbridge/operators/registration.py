@@ -83,9 +83,9 @@ def merge_index(index: DataFrame, delta: DataFrame) -> DataFrame:
     return index.unionByName(delta).groupBy("concept", "src", "cls").agg(F.sum("n").alias("n"))
 
 
-def below_concepts(dm: DomainMap, wanted: DataFrame) -> DataFrame:
+def below_concepts(dm: DomainMap, wanted: DataFrame, up: DataFrame | None = None) -> DataFrame:
     """concept, wanted: wanted concepts and their isa-descendants, whose instances are theirs too."""
-    up = transitive_closure(dm.role("isa")).select(F.col("x").alias("concept"), F.col("y").alias("wanted"))
+    up = (transitive_closure(dm.role("isa")) if up is None else up).select(F.col("x").alias("concept"), F.col("y").alias("wanted"))
     same = wanted.select("concept", F.col("concept").alias("wanted"))
     return up.join(wanted.select(F.col("concept").alias("wanted")), "wanted", "left_semi").select("concept", "wanted").union(same).distinct()
 
@@ -99,9 +99,10 @@ def select_sources(index: DataFrame, dm: DomainMap, places: DataFrame, kinds: Da
     return first.intersect(at(kinds)) if need == "both" else first.union(at(kinds)).distinct()
 
 
-def select_sources_for_pairs(joint: DataFrame, dm: DomainMap, pairs: DataFrame) -> DataFrame:
+def select_sources_for_pairs(joint: DataFrame, dm: DomainMap, pairs: DataFrame, up: DataFrame | None = None) -> DataFrame:
     """src, cls of sources with an object at both ends of some wanted pair (place, kind), or at concepts below them."""
-    at = lambda c: below_concepts(dm, pairs.select(F.col(c).alias("concept")).distinct()).select(F.col("concept").alias(f"at_{c}"), F.col("wanted").alias(c))
+    up = transitive_closure(dm.role("isa")) if up is None else up
+    at = lambda c: below_concepts(dm, pairs.select(F.col(c).alias("concept")).distinct(), up).select(F.col("concept").alias(f"at_{c}"), F.col("wanted").alias(c))
     sets = joint.select("src", "cls", "anchors").distinct()
     ends = sets.select("src", "cls", F.explode("anchors").alias("at_place"), "anchors").select("src", "cls", "at_place", F.explode("anchors").alias("at_kind")).distinct()
     return ends.join(at("place"), "at_place").join(at("kind"), "at_kind").join(pairs.select("place", "kind").distinct(), ["place", "kind"], "left_semi").select("src", "cls").distinct()

@@ -11,10 +11,10 @@ from pyspark.sql import functions as F
 
 from ..functions.terms import base_value
 from ..operators import commerce, lattice, registration
-from ..operators.closure import deductive_closure, descend, register_functions
+from ..operators.closure import deductive_closure, descend, register_functions, transitive_closure
 from ..operators.domain_map import DomainMap
 from ..sources.capability import Predicate, Source
-from ..storage import bounded, checked_broadcast, kept, written
+from ..storage import bounded, checked_broadcast, kept, settled, written
 
 #: Bindings that go to a source as an IN list, and those that go as a broadcast semi-join; more are shuffled.
 IN_LIST, BROADCAST_BINDINGS = 1000, 100_000
@@ -47,6 +47,7 @@ class Mediator:
     anchors: dict[tuple[str, str], DataFrame] = field(default_factory=dict)
     views: dict[str, Callable[..., DataFrame]] = field(default_factory=dict)
     _joint: DataFrame | None = None
+    _known: dict[str, DataFrame] = field(default_factory=dict)
 
     def register(self, source: Source, anchors: dict[str, DataFrame] = {}) -> Mediator:  # noqa: B006
         """Adds a source; anchors: class -> rows (obj, src, cls, anchors).
@@ -68,6 +69,13 @@ class Mediator:
             self._joint = written(registration.build_joint_index(*self.anchors.values()))
         return self._joint
 
+    def known(self, name: str) -> DataFrame:
+        """What plans need of the map again and again, evaluated once: isa (closed), areas, order (containment), order_closed."""
+        if name not in self._known:
+            make = {"isa": lambda: transitive_closure(self.dm.role("isa")), "areas": lambda: areas(self.dm), "order": lambda: containment(self.dm), "order_closed": lambda: transitive_closure(self.known("order"))}
+            self._known[name] = settled(make[name]())
+        return self._known[name]
+
     def index(self) -> DataFrame:
         return registration.index_of(self.joint_index())
 
@@ -161,10 +169,11 @@ def base_predicates(bindings: DataFrame, columns: dict[str, tuple[str, str]]) ->
     A column with more than IN_LIST values gives none.  The lists let more through than the bindings, which bind_join() settles.
     """
     out = []
+    every = bounded(bindings.select(*columns))  # few bindings come in one job
     for bound, (prefix, column) in columns.items():
-        rows = bounded(bindings.select(bound).distinct(), IN_LIST)
-        if rows is not None:
-            out.append(Predicate(column, "in", tuple(sorted(base_value(r[0])[1] if prefix else r[0] for r in rows))))
+        rows = {r[bound] for r in every} if every is not None else {r[0] for r in bounded(bindings.select(bound).distinct(), IN_LIST) or ()}
+        if 0 < len(rows) <= IN_LIST:
+            out.append(Predicate(column, "in", tuple(sorted(base_value(r)[1] if prefix else r for r in rows))))
     return out
 
 
@@ -291,9 +300,9 @@ def answer(m: Mediator, organism: str, place: str, root: str | None = None, per_
     """
     by = ["item", "kind"]
     sent, bound = bindings(m.sources["T"], organism, place, pushdown)
-    bound = written(bound)  # used by each of the next steps
+    bound = settled(bound, BROADCAST_BINDINGS)  # used by each of the next steps
     anchored = sorted({src for src, _ in m.anchors})
-    contacted = registration.selected_names(registration.select_sources_for_pairs(m.joint_index(), m.dm, bound)) if select else anchored
+    contacted = registration.selected_names(registration.select_sources_for_pairs(m.joint_index(), m.dm, bound, m.known("isa"))) if select else anchored
     preds = [Predicate("c_mktsegment", "=", organism)]
     sought = [*preds, *base_predicates(bound, BASE)] if pushdown else preds
     asked = [m.sources[n].query("measure", sought, pushdown) for n in contacted if "measure" in m.sources[n].extents]
@@ -305,15 +314,15 @@ def answer(m: Mediator, organism: str, place: str, root: str | None = None, per_
         flags = m.view("measure").where(preds[0].column()).groupBy("item").agg(F.collect_set("flag").alias("flags")).where(F.array_contains("flags", flag)).select("item")
         facts = facts.join(flags, "item", "left_semi")
     found = bind_join(facts, bound, ["place", "kind", "item"])
-    groups = written(found.select(*by, "place").distinct())
-    order = containment(m.dm)
+    groups = settled(found.select(*by, "place").distinct())
+    order = m.known("order")
     if root is not None:
         roots = groups.select(*by).distinct().withColumn("root", F.lit(root))
     else:
         grp = F.concat_ws("|", *by) if per_group else F.lit("all")
-        bounds = lattice.lub(order, groups.select(grp.alias("grp"), F.col("place").alias("location")), candidates=areas(m.dm))
+        bounds = lattice.lub(order, groups.select(grp.alias("grp"), F.col("place").alias("location")), candidates=m.known("areas"), closure=m.known("order_closed"))
         roots = groups.select(*by, grp.alias("grp")).distinct().join(bounds, "grp").select(*by, F.col("bound").alias("root"))
-    roots = written(roots)
+    roots = settled(roots)
     # a group's distribution covers all of its root, so all rows of the bound items and kinds count, wherever they are
     sums = [m.sources[n].query("measure", [*preds, *[p for p in sought[1:] if p.attr != BASE["place"][1]]], pushdown)[1] for n in contacted if "measure" in m.sources[n].extents]
     if flag is not None:

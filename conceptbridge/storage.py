@@ -72,6 +72,12 @@ def bounded(df: DataFrame, most: int = METADATA_ROWS) -> list | None:
     return None if len(rows) > most else rows
 
 
+def settled(df: DataFrame, most: int = METADATA_ROWS) -> DataFrame:
+    """Metadata evaluated once: a local relation within the bound, a written table beyond it."""
+    rows = bounded(df, most)
+    return df.sparkSession.createDataFrame([tuple(r) for r in rows], df.schema) if rows is not None else written(df)
+
+
 def small(df: DataFrame, most: int = METADATA_ROWS) -> bool:
     """Whether there are at most so many rows, by counting no more than one beyond."""
     return df.limit(most + 1).count() <= most
