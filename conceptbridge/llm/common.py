@@ -16,6 +16,8 @@ from pyspark.sql import functions as F
 
 #: The white space of every contract, as a class for Java's and DuckDB's regular expressions.
 SPACE = r"[\x20\x09-\x0D]"
+#: A group with more than this part of all rows meets them by broadcast; there are fewer such groups than this, whatever the data.
+HOT_GROUPS = 1 << 16
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -69,6 +71,18 @@ def written(df: DataFrame, where: str) -> DataFrame:
     return df.sparkSession.read.parquet(where)
 
 
+def join_groups(rows: DataFrame, groups: DataFrame, on: str, size: str, total: int) -> DataFrame:
+    """The columns of rows and of groups, for the rows whose group is there; groups has one row per value of on, and its number of rows in size.
+
+    Of total rows, groups with over total / HOT_GROUPS are broadcast; only the others are shuffled, so no
+    group of copies lands in one task.  Both frames are read twice: give written ones.
+    """
+    hot = F.col(size) * HOT_GROUPS > total
+    large = F.broadcast(groups.where(hot))
+    small = rows.join(F.broadcast(groups.where(hot).select(on)), on, "left_anti").join(groups.where(~hot), on)
+    return rows.join(large, on).unionByName(small)
+
+
 def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

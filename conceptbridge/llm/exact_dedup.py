@@ -7,8 +7,8 @@ to n slots without gaps; the slots hold the full 32-byte digests, the winner's l
 bytes there, and so tells members from nonmembers without error.
 
 Lookups take one row per distinct digest, after map-side combining, so a digest that a
-third of all rows share costs one row; the rows get their winners back in an equi-join,
-whose skewed side Spark can split.
+third of all rows share costs one row; the rows of large groups, which can only be few
+groups, get their winners back by broadcast, and all others in a shuffled join.
 """
 
 from __future__ import annotations
@@ -18,7 +18,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import shards_for, ship, squeezed, workspace, written
+from .common import join_groups, shards_for, ship, squeezed, workspace, written
 
 DIGESTS_PER_SHARD = 200_000
 KEYS_PER_BUCKET = 4
@@ -152,7 +152,8 @@ def exact_dedup(docs: DataFrame, carry: tuple[str, ...] = ()) -> DataFrame:
     is the winner; an empty table gives an empty result; other columns are ignored.
     """
     spark = docs.sparkSession
-    rows = written(digested(docs, carry), workspace(spark))  # texts are read once; digests serve all that follows
+    where = workspace(spark)
+    rows = written(digested(docs, carry), f"{where}/rows")  # texts are read once; digests serve all that follows
     bounds = rows.agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.count(F.lit(1)).alias("n")).first()
     cut = None if bounds.lo is None else (bounds.lo + bounds.hi) // 2
     shards = shards_for(spark, bounds.n, DIGESTS_PER_SHARD)
@@ -161,7 +162,8 @@ def exact_dedup(docs: DataFrame, carry: tuple[str, ...] = ()) -> DataFrame:
     arrived = probe(rows.where(~old), index, shards)
     history = _groups(rows.where(old), shards).select("digest", F.lit(False).alias("known"), "winner", "size")
     winners = history.unionByName(arrived).groupBy("digest").agg(F.min("winner").alias("keep_id"), F.max("size").alias("group_size"))
-    return rows.join(winners, "digest").select(
+    winners = written(winners, f"{where}/winners")
+    return join_groups(rows, winners, "digest", "group_size", bounds.n).select(
         "doc_id", "keep_id", "group_size",
         F.coalesce(F.col("doc_id") == F.col("keep_id"), F.col("keep_id").isNull()).alias("kept"),
         F.lower(F.hex("digest")).alias("text_sha256"), *carry,

@@ -3,6 +3,7 @@ import re
 
 import numpy as np
 
+from conceptbridge.llm import common
 from conceptbridge.llm import exact_dedup as ed
 
 from . import helpers
@@ -43,6 +44,14 @@ def test_given_table_and_awkward_rows(spark, sf):
         assert [g[:5] for g in got] == brute(rows)
 
 
+def test_large_groups_are_broadcast_and_others_shuffled(spark, monkeypatch):
+    rows = [(k, "copy") for k in range(30)] + [(k, f"text {k % 7}") for k in range(30, 50)] + [(None, "copy"), (50, "alone")]
+    df = helpers.docs(spark, rows)
+    for most in (1, 3, 1 << 16):  # none, one and all groups are large
+        monkeypatch.setattr(common, "HOT_GROUPS", most)
+        assert [tuple(r)[:5] for r in sorted(ed.exact_dedup(df).collect(), key=lambda r: str(tuple(r)))] == brute(rows)
+
+
 def test_index_serves_a_later_batch(spark, tmp_path):
     old = ed.digested(helpers.docs(spark, [(5, "a b"), (9, "a  b"), (7, "c")]))
     ed.build_index(old, 4).write.parquet(str(tmp_path / "index"))
