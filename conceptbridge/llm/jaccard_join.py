@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import shingles
-from .common import ship, workspace, written
+from .common import join_groups, ship, workspace, written
 from .components import connected_components
 
 THRESHOLD_PERCENT = 75
@@ -323,7 +323,7 @@ def _judged(docs: DataFrame, percent: int, width: int, share: float) -> DataFram
     least = max(8.0, share * total.n)
     often = seen.where("hash is not null").groupBy("hash").agg(F.sum("n").alias("n")).where(F.col("n") >= F.lit(least)).select("hash").toPandas()
     frequent = np.sort(often["hash"].to_numpy(np.int64).view(np.uint64)) if len(often) else np.zeros(0, np.uint64)
-    met = written(_met(meetings(_heads(docs, full, sets, total.n - total.sets), frequent, percent, width)), f"{where}/met")
+    met = written(_met(meetings(_heads(docs, full, sets, total.n, total.n - total.sets), frequent, percent, width)), f"{where}/met")
     # a similar set has percent of the shingles at least, and so its k
     fewest = F.floor(F.floor((F.col("n_shingles") * percent + 99) / 100) / SPARE) + 1
     meet = F.col("met") / (F.floor(F.col("n_shingles") * (100 - percent) / percent) + 1 + F.floor(F.col("n_shingles") / SPARE))
@@ -342,21 +342,21 @@ def _judged(docs: DataFrame, percent: int, width: int, share: float) -> DataFram
     shared = written(full.join(shared, "doc_id").where("key > lo").select(F.col("lo").alias("a"), F.col("key").alias("b")).distinct(), f"{where}/shared")
     by_id = final if shared.isEmpty() else connected_components(links.union(shared))
     firsts = lambda of, value: of.join(sets, of.node == sets.key).groupBy("component").agg(F.min(value).alias("least"))
-    named = sets.select("key", "place", "head").join(by_id.join(firsts(by_id, F.col("head")), "component").select(F.col("node").alias("key"), F.col("least").alias("reach")), "key", "left")
+    named = sets.select("key", "place", "head", "rows").join(by_id.join(firsts(by_id, F.col("head")), "component").select(F.col("node").alias("key"), F.col("least").alias("reach")), "key", "left")
     named = named.join(final.join(firsts(final, F.col("place")), "component").select(F.col("node").alias("key"), F.col("least").alias("first")), "key", "left")
     # a set without links reaches its own rows; one that no id reaches has none
-    named = named.select("key", F.coalesce("reach", "head").alias("component_id"), F.coalesce("first", "place").alias("first"))
-    some = full.join(named, "key").select("doc_id", "text_hash", "n_shingles", "component_id", place.eqNullSafe(F.col("first")).alias("stays"))
+    named = written(named.select("key", "rows", F.coalesce("reach", "head").alias("component_id"), F.coalesce("first", "place").alias("first")), f"{where}/named")
+    some = join_groups(full, named, "key", "rows", total.n).select("doc_id", "text_hash", "n_shingles", "component_id", place.eqNullSafe(F.col("first")).alias("stays"))
     none = rows.where("n_shingles = 0").select("doc_id", "text_hash", "n_shingles", F.col("doc_id").alias("component_id"), F.lit(True).alias("stays"))
     return some.union(none)
 
 
-def _heads(docs: DataFrame, full: DataFrame, sets: DataFrame, copies: int) -> DataFrame:
+def _heads(docs: DataFrame, full: DataFrame, sets: DataFrame, rows: int, copies: int) -> DataFrame:
     """docs without most rows whose set another row stands for; all of them where the ids are too many to broadcast (it only spares work)."""
     if not 0 < copies <= BROADCAST_IDS:
         return docs
     heads = sets.select(F.col("head").alias("doc_id"))
-    ids = full.join(sets.select("key", "head"), "key").where("doc_id <> head").select("doc_id").distinct().join(heads, "doc_id", "left_anti")
+    ids = join_groups(full, sets.select("key", "head", "rows"), "key", "rows", rows).where("doc_id <> head").select("doc_id").distinct().join(heads, "doc_id", "left_anti")
     return docs.join(F.broadcast(ids), "doc_id", "left_anti")
 
 
