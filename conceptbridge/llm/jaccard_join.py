@@ -21,7 +21,7 @@ pivot, the one whose parts meet others most (in a group of edited copies: the le
 verified, and joined to components.  Two sets that meet stand around one pivot, so what is left
 to compare are the pivots' circles that still hold several components.  Large circles are cut
 into tiles.  A first pass over tiles of packed sketches names the sets that may be similar to one of another
-component; a second compares the whole sets of those, and gives out links that join components
+component, a second the same by wider sketches of those; a third compares the whole sets of the rest, and gives out links that join components
 in the tile, fewer than its sets.  That loses no link between components, and neither a group of n
 near copies nor one of n that just fail gives out n * n pairs.
 """
@@ -49,6 +49,8 @@ SALTS = 32
 TILE, TILE_SHINGLES = 2048, 2_000_000
 #: Ids that a join may broadcast (8 bytes each); above, it shuffles.
 BROADCAST_IDS = 1_000_000
+#: Times as many bits in the second sketch of the sets that the first one leaves: it is tight, and still an eighth of the set or less.
+WIDE = 4
 
 
 def widest_difference(n: int, percent: int = THRESHOLD_PERCENT) -> int:
@@ -105,13 +107,13 @@ def emitted(hashes: np.ndarray, band: int, frequent: np.ndarray, percent: int) -
     return prints[order], hot[order]
 
 
-def sketch(hashes: np.ndarray) -> bytes:
-    """Parity bits of the whole set, packed: a power of two, at least as many as the set has shingles.
+def sketch(hashes: np.ndarray, times: int = 1) -> bytes:
+    """Parity bits of the whole set, packed: a power of two, at least times as many as the set has shingles.
 
     Sets of n that share nothing differ in about 0.49 n bits or more of these, above the D of 0.29 n.
     Smaller and larger sketches agree in the low bits of a place.
     """
-    bits = max(1024, 1 << (len(hashes) - 1).bit_length()) if len(hashes) else 1024
+    bits = max(1024, times << (len(hashes) - 1).bit_length()) if len(hashes) else 1024
     flips = np.bincount(((hashes >> np.uint64(7)) & np.uint64(bits - 1)).astype(np.int64), minlength=bits)
     return np.packbits((flips & 1).astype(np.uint8), bitorder="little").tobytes()
 
@@ -258,7 +260,7 @@ def similar(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
 
 
 def whole_sets(keys: DataFrame, sets: DataFrame, docs: DataFrame, width: int) -> DataFrame:
-    """key, hashes: the whole set of each key, from the texts of the documents that stand for them."""
+    """key, n_shingles, wide (sketch), hashes: the whole set of each key, from the texts of the documents that stand for them."""
     wanted = written(sets.join(keys.distinct(), "key", "left_semi").select(F.col("head").alias("id")).distinct(), workspace(docs.sparkSession))
     if wanted.count() <= BROADCAST_IDS:
         wanted = F.broadcast(wanted)
@@ -267,16 +269,19 @@ def whole_sets(keys: DataFrame, sets: DataFrame, docs: DataFrame, width: int) ->
         for batch in batches:
             for some in (batch.slice(k, 512) for k in range(0, len(batch), 512)):
                 found = [shingles.shingle_set(t, width) for t in some.column(0).to_pylist()]
-                yield pa.record_batch([pa.array([key_of(s) for s in found], pa.int64()), pa.array([s.tobytes() for s in found], pa.binary())], names=["key", "hashes"])
+                columns = [pa.array([key_of(s) for s in found], pa.int64()), pa.array([len(s) for s in found], pa.int64()), pa.array([sketch(s, WIDE) for s in found], pa.binary()), pa.array([s.tobytes() for s in found], pa.binary())]
+                yield pa.record_batch(columns, names=["key", "n_shingles", "wide", "hashes"])
 
-    known = docs.join(wanted, docs.doc_id.eqNullSafe(wanted.id), "left_semi").select("text").mapInArrow(run, "key long, hashes binary")
+    known = docs.join(wanted, docs.doc_id.eqNullSafe(wanted.id), "left_semi").select("text").mapInArrow(run, "key long, n_shingles long, wide binary, hashes binary")
     return written(known, workspace(docs.sparkSession))
 
 
 def verified(pairs: DataFrame, sets: DataFrame, docs: DataFrame, percent: int = THRESHOLD_PERCENT, width: int = shingles.WIDTH) -> DataFrame:
-    """The pairs (a, b) whose whole sets are similar."""
-    ids = written(pairs, workspace(pairs.sparkSession))
+    """The pairs (a, b) whose whole sets are similar; wide sketches go first, so that few sets travel in vain."""
+    where = workspace(pairs.sparkSession)
+    ids = written(pairs, f"{where}/pairs")
     known = whole_sets(ids.select(F.col("a").alias("key")).union(ids.select(F.col("b").alias("key"))), sets, docs, width)
+    ids = written(_sketched(ids, known.select("key", "n_shingles", F.col("wide").alias("sketch")), percent), f"{where}/near")
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -372,9 +377,18 @@ def _apart(circles: DataFrame, sets: DataFrame, first: DataFrame, docs: DataFram
     near = written(near.distinct(), f"{where}/near")
     if near.isEmpty():
         return near.select(F.col("key").alias("a"), F.col("key").alias("b")).limit(0)
-    again = near.groupBy("pivot").agg(F.greatest(F.ceil(F.count(F.lit(1)) / TILE), F.ceil(F.sum("n_shingles") / TILE_SHINGLES)).alias("blocks"))
-    bodies = whole_sets(near.select("key"), sets, docs, width).withColumnRenamed("hashes", "body")
-    return _tiles(near.join(again, "pivot").join(bodies, "key"), lambda *x: _joining(*x, percent), "a long, b long")
+    known = whole_sets(near.select("key"), sets, docs, width)
+    wide = known.select("key", F.col("wide").alias("body"))
+    near = _tiles(_dealt(near).join(wide, "key"), lambda *x: _possible(*x, percent), "pivot long, key long, component long, n_shingles long")
+    near = written(near.distinct(), f"{where}/nearer")
+    whole = known.select("key", F.col("hashes").alias("body"))
+    return _tiles(_dealt(near).join(whole, "key"), lambda *x: _joining(*x, percent), "a long, b long")
+
+
+def _dealt(near: DataFrame) -> DataFrame:
+    """near with the number of blocks of each pivot's circle, by sets and shingles."""
+    sizes = near.groupBy("pivot").agg(F.greatest(F.ceil(F.count(F.lit(1)) / TILE), F.ceil(F.sum("n_shingles") / TILE_SHINGLES)).alias("blocks"))
+    return near.join(sizes, "pivot").select("pivot", "blocks", "key", "component", "n_shingles")
 
 
 def _sides(keys: np.ndarray, comps: np.ndarray, side: np.ndarray, sizes: np.ndarray, sketches: list[np.ndarray], percent: int) -> Iterator[tuple[int, np.ndarray]]:
@@ -407,7 +421,7 @@ def _joining(pivot: int, keys: np.ndarray, comps: np.ndarray, side: np.ndarray,
         return c
 
     links = []
-    sketches = [np.frombuffer(sketch(b), np.uint64) for b in bodies]
+    sketches = [np.frombuffer(sketch(b, WIDE), np.uint64) for b in bodies]
     for i, at in _sides(keys, comps, side, sizes, sketches, percent):
         for j in at.tolist():
             x, y = find(int(comps[i])), find(int(comps[j]))
