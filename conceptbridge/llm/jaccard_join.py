@@ -32,7 +32,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import shingles
@@ -232,6 +232,16 @@ def _met(rows: DataFrame) -> DataFrame:
     return dealt.mapInArrow(run, "print long, key long")
 
 
+def _named(sets: DataFrame, keys: DataFrame, where: str) -> DataFrame:
+    """The rows of sets that keys name, so that no others are shuffled with their sketches; all of them where the keys are too many to broadcast."""
+    keys = written(keys.distinct(), where)
+    return sets.join(F.broadcast(keys), "key", "left_semi") if keys.count() <= BROADCAST_IDS else sets
+
+
+def _keys(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.col("a").alias("key")).union(pairs.select(F.col("b").alias("key")))
+
+
 def _sketched(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (a, b) of keys that sizes and sketches leave."""
 
@@ -280,7 +290,7 @@ def verified(pairs: DataFrame, sets: DataFrame, docs: DataFrame, percent: int =
     """The pairs (a, b) whose whole sets are similar; wide sketches go first, so that few sets travel in vain."""
     where = workspace(pairs.sparkSession)
     ids = written(pairs, f"{where}/pairs")
-    known = whole_sets(ids.select(F.col("a").alias("key")).union(ids.select(F.col("b").alias("key"))), sets, docs, width)
+    known = whole_sets(_keys(ids), sets, docs, width)
     ids = written(_sketched(ids, known.select("key", "n_shingles", F.col("wide").alias("sketch")), percent), f"{where}/near")
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -332,12 +342,15 @@ def _judged(docs: DataFrame, percent: int, width: int, share: float) -> DataFram
     # a similar set has percent of the shingles at least, and so its k
     fewest = F.floor(F.floor((F.col("n_shingles") * percent + 99) / 100) / SPARE) + 1
     meet = F.col("met") / (F.floor(F.col("n_shingles") * (100 - percent) / percent) + 1 + F.floor(F.col("n_shingles") / SPARE))
-    scores = met.groupBy("key").agg(F.count(F.lit(1)).alias("met")).join(sets.select("key", "n_shingles"), "key").where(F.col("met") >= fewest).select("key", meet.alias("score"))
-    ranked = written(met.join(scores, "key").select("print", "key", "score"), f"{where}/ranked")
+    # meetings move once, by set, to be counted and weighed there; a set has fewer of them than twice its shingles
+    counted = met.withColumn("met", F.count(F.lit(1)).over(Window.partitionBy("key"))).join(sets.select("key", "n_shingles"), "key")
+    ranked = written(counted.where(F.col("met") >= fewest).select("print", "key", meet.alias("score")), f"{where}/ranked")
     pivots = ranked.groupBy("print").agg(F.max(F.struct("score", "key")).alias("top"), F.count(F.lit(1)).alias("df")).where("df > 1").select("print", F.col("top.key").alias("pivot"))
     circles = written(ranked.join(pivots, "print").select("pivot", "key").distinct(), f"{where}/circles")
     stars = circles.where("key <> pivot").select(F.least("pivot", "key").alias("a"), F.greatest("pivot", "key").alias("b")).distinct()
-    links = written(verified(_sketched(stars, sets, percent), sets, docs, percent, width), f"{where}/links")
+    stars = written(stars, f"{where}/stars")
+    near = _sketched(stars, _named(sets, _keys(stars), f"{where}/starred"), percent)
+    links = written(verified(near, sets, docs, percent, width), f"{where}/links")
     final = connected_components(links)
     more = written(_apart(circles, sets, final, docs, percent, width), f"{where}/more")
     if not more.isEmpty():
@@ -369,11 +382,15 @@ def _apart(circles: DataFrame, sets: DataFrame, first: DataFrame, docs: DataFram
     """Links (a, b) between the components that circles still hold: fewer than sets in each tile."""
     where = workspace(docs.sparkSession)
     labelled = circles.join(first, circles.key == first.node, "left").select("pivot", "key", F.coalesce("component", "key").alias("component"))
-    labelled = labelled.join(sets.select("key", "n_shingles"), "key")
+    labelled = written(labelled.join(sets.select("key", "n_shingles"), "key"), f"{where}/labelled")
     group = labelled.groupBy("pivot").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("df"), F.sum("n_shingles").alias("mass"))
     group = group.where("lo < hi and df > 2").select("pivot", F.greatest(F.ceil(F.col("df") / TILE), F.ceil(F.col("mass") / TILE_SHINGLES)).alias("blocks"))
+    group = written(group, f"{where}/groups")
+    if group.count() <= BROADCAST_IDS:  # then no pivot's circle meets its group in one task
+        group = F.broadcast(group)
     apart = written(labelled.join(group, "pivot").select("pivot", "blocks", "key", "component", "n_shingles"), f"{where}/apart")
-    near = _tiles(apart.join(sets.select("key", "sketch"), "key").withColumnRenamed("sketch", "body"), lambda *x: _possible(*x, percent), "pivot long, key long, component long, n_shingles long")
+    held = _named(sets.select("key", F.col("sketch").alias("body")), apart.select("key"), f"{where}/held")
+    near = _tiles(apart.join(held, "key"), lambda *x: _possible(*x, percent), "pivot long, key long, component long, n_shingles long")
     near = written(near.distinct(), f"{where}/near")
     if near.isEmpty():
         return near.select(F.col("key").alias("a"), F.col("key").alias("b")).limit(0)
