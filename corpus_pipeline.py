@@ -65,10 +65,12 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     Rows are judged by their own text, so a doc_id that comes with several texts loses only those
     that others repeat.  A row without an id stays only if no row of its class has one; rows without
     words stay; rows alike in doc_id and text stay or go together.  An empty table stays empty.
+    Texts meet only the list of rows that go, which is broadcast up to BROADCAST_ROWS.
     """
     gone = jaccard_join.row_classes(docs).where("not stays").select(F.col("doc_id").alias("gone_id"), F.col("text_hash").alias("gone_text")).distinct()
+    gone = written(gone, f"{workspace(spark)}/gone")
     same = F.col("doc_id").cast("long").eqNullSafe(F.col("gone_id")) & (F.xxhash64("text") == F.col("gone_text"))
-    return docs.join(gone, same, "left_anti").select(*docs.columns)
+    return docs.join(F.broadcast(gone) if gone.count() <= BROADCAST_ROWS else gone, same, "left_anti").select(*docs.columns)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
