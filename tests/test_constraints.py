@@ -1,6 +1,10 @@
+import random
+
+import pytest
 from pyspark.sql import functions as F
 
 from conceptbridge.operators import constraints as ic
+from conceptbridge.workloads import QUERIES
 
 
 def args(df):
@@ -34,3 +38,25 @@ def test_other_kinds_and_report(spark):
     assert {r.constraint: r.violations for r in ic.report(checks).collect()} == {"key": 1, "fd": 1, "ref": 1, "value": 2, "sum": 1, "none": 0}
     assert ic.is_consistent(checks["none"]) and not ic.is_consistent(checks["none"], checks["fd"])
     assert args(ic.cycles(spark.createDataFrame([("a", "b"), ("b", "a"), ("b", "c")], "x string, y string"))) == [("a",), ("b",)]
+
+
+def test_order_by_keys_is_the_same_check(spark):
+    rng, nan = random.Random(3), float("nan")
+    rows = [(rng.choice([*range(14), None]), rng.choice(["a", "b", None]), rng.choice([1, 2, 3, None]), rng.choice([0.0, -0.0, 1.5, 2.5, nan, None])) for _ in range(60)]
+    rows += [(k, "c", k % 3, 1.0) for k in range(20, 30)]  # objects with one row
+    df = spark.createDataFrame(rows, "k int, t string, s int, p double")
+    a, b = df.alias("a"), df.alias("b")
+    r = a.join(b, (F.col("a.t") == F.col("b.t")) & (F.col("a.s") <= F.col("b.s")) & (F.col("a.p") <= F.col("b.p"))).select(F.col("a.k").alias("x"), F.col("b.k").alias("y"))
+    rows_of = lambda found: sorted((f.constraint, f.witness, tuple(f.args)) for f in found.collect())
+    want = rows_of(ic.partial_order(df.select(F.col("k").alias("x")), r))
+    assert {w[0] for w in want} == {"reflexive", "transitive", "antisymmetric"}
+    assert rows_of(ic.partial_order_by_keys(df, "k", ["t"], ["s", "p"])) == want
+
+
+@pytest.mark.parametrize(("name", "copies"), [("po_part_dominance", 2)])
+def test_large_order_is_checked_without_its_pairs(spark, tmp_path, name, copies):
+    """10,000 comparable parts: 50 million pairs, and 10^11 pairs of pairs."""
+    part = spark.range(10_000).selectExpr("id as p_partkey", "'Brand#4' as p_brand", "'t' as p_type", f"cast(id div {copies} as int) as p_size", f"cast(id div {copies} as double) as p_retailprice")
+    part.write.parquet(f"{tmp_path}/part.parquet")
+    got = QUERIES[name](spark, str(tmp_path)).collect()
+    assert {g.constraint for g in got} == {"antisymmetric"} and len(got) == len({g.witness for g in got}) == 10_000
