@@ -53,7 +53,7 @@ def test_order_by_keys_is_the_same_check(spark):
     assert rows_of(ic.partial_order_by_keys(df, "k", ["t"], ["s", "p"])) == want
 
 
-@pytest.mark.parametrize(("name", "copies"), [("po_part_dominance", 2)])
+@pytest.mark.parametrize(("name", "copies"), [("po_part_dominance", 2), ("po_part_size_only", 2)])
 def test_large_order_is_checked_without_its_pairs(spark, tmp_path, name, copies):
     """10,000 comparable parts: 50 million pairs, and 10^11 pairs of pairs."""
     part = spark.range(10_000).selectExpr("id as p_partkey", "'Brand#4' as p_brand", "'t' as p_type", f"cast(id div {copies} as int) as p_size", f"cast(id div {copies} as double) as p_retailprice")
