@@ -11,10 +11,12 @@ from .registry import workload
 
 @workload("op_theta_join", "SELECT a.p_partkey AS x, b.p_partkey AS y FROM part a JOIN part b ON a.p_brand = b.p_brand AND a.p_size < b.p_size AND b.p_size - a.p_size <= 2")
 def theta(spark, d):
-    p = table(spark, d, "part").select("p_partkey", "p_brand", "p_size")
-    a, b = p.alias("a"), p.alias("b")
-    on = (F.col("a.p_brand") == F.col("b.p_brand")) & (F.col("a.p_size") < F.col("b.p_size")) & (F.col("b.p_size") - F.col("a.p_size") <= 2)
-    return a.join(b, on).select(F.col("a.p_partkey").alias("x"), F.col("b.p_partkey").alias("y"))
+    """Sizes are whole numbers, so a difference of 1 or 2 is one of two equalities; the pairs, not the few parts, set the number of tasks."""
+    p = table(spark, d, "part").select("p_partkey", "p_brand", F.col("p_size").cast("long").alias("size"))
+    tasks = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 2 * spark.sparkContext.defaultParallelism)
+    a = p.select(F.col("p_partkey").alias("x"), "p_brand", F.explode(F.array(F.col("size") + 1, F.col("size") + 2)).alias("size"))
+    b = p.select(F.col("p_partkey").alias("y"), "p_brand", "size")
+    return a.repartition(tasks, "p_brand", "size").join(b.repartition(tasks, "p_brand", "size"), ["p_brand", "size"]).select("x", "y")
 
 
 @workload("op_interval_join", "SELECT l_orderkey, count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey AND l_shipdate >= o_orderdate AND l_shipdate <= o_orderdate + INTERVAL 30 DAY GROUP BY 1")
