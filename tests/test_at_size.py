@@ -18,3 +18,17 @@ def test_theta_join_compares_only_partners(spark, tmp_path):
     want = sorted((x, y) for x, a, s in rows for y, b, t in rows if a is not None and a == b and s is not None and t is not None and 0 < t - s <= 2)
     assert sorted(map(tuple, got.collect())) == want
     assert re.search(r"Join \[p_brand#\d+, size#\d+L\]", plan(got)), plan(got)
+
+
+def tables_with_gaps(spark, where):
+    """A customer without orders, an order without lines, and a line of an order."""
+    t = {"customer": "c_custkey", "orders": "o_orderkey, o_custkey", "lineitem": "l_orderkey, l_linenumber, l_partkey", "part": "p_partkey"}
+    rows = {"customer": [(1,), (2,)], "orders": [(10, 1), (11, 1)], "lineitem": [(10, 1, 5)], "part": [(5,)]}
+    for name, columns in t.items():
+        spark.createDataFrame(rows[name], ", ".join(f"{c} long" for c in columns.split(", "))).write.parquet(f"{where}/{name}.parquet")
+
+
+def test_placeholders_follow_the_orders_edge_alone(spark, tmp_path):
+    tables_with_gaps(spark, tmp_path)
+    line = "new(Order|has_line|Line|o11)"
+    assert [tuple(r) for r in QUERIES["edge_placeholders"](spark, str(tmp_path)).collect()] == [("Order", "has_line", "Line", "o11", line, 1)]
