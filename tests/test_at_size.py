@@ -32,3 +32,5 @@ def test_placeholders_follow_the_orders_edge_alone(spark, tmp_path):
     tables_with_gaps(spark, tmp_path)
     line = "new(Order|has_line|Line|o11)"
     assert [tuple(r) for r in QUERIES["edge_placeholders"](spark, str(tmp_path)).collect()] == [("Order", "has_line", "Line", "o11", line, 1)]
+    chain = [tuple(r) for r in QUERIES["edge_placeholders_chain"](spark, str(tmp_path)).collect()]
+    assert sorted(chain) == [("Line", "of_part", "Part", line, f"new(Line|of_part|Part|{line})", 2), ("Order", "has_line", "Line", "o11", line, 1)]
