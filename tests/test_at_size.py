@@ -4,6 +4,7 @@ import re
 
 import pytest
 
+from conceptbridge.operators import commerce
 from conceptbridge.workloads import QUERIES
 
 
@@ -34,3 +35,12 @@ def test_placeholders_follow_the_orders_edge_alone(spark, tmp_path):
     assert [tuple(r) for r in QUERIES["edge_placeholders"](spark, str(tmp_path)).collect()] == [("Order", "has_line", "Line", "o11", line, 1)]
     chain = [tuple(r) for r in QUERIES["edge_placeholders_chain"](spark, str(tmp_path)).collect()]
     assert sorted(chain) == [("Line", "of_part", "Part", line, f"new(Line|of_part|Part|{line})", 2), ("Order", "has_line", "Line", "o11", line, 1)]
+
+
+@pytest.mark.parametrize("name", ["baseline_fo_bounded"])
+def test_map_is_read_off_the_tables_each_time(spark, sf, name, monkeypatch):
+    QUERIES[name](spark, sf).collect()
+    read, table = [], commerce.table
+    monkeypatch.setattr(commerce, "table", lambda *a: read.append(a[2]) or table(*a))
+    QUERIES[name](spark, sf).collect()
+    assert {"part", "customer", "documents", "events", "nation", "region"} <= set(read)
