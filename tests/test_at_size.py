@@ -37,7 +37,7 @@ def test_placeholders_follow_the_orders_edge_alone(spark, tmp_path):
     assert sorted(chain) == [("Line", "of_part", "Part", line, f"new(Line|of_part|Part|{line})", 2), ("Order", "has_line", "Line", "o11", line, 1)]
 
 
-@pytest.mark.parametrize("name", ["baseline_fo_bounded", "baseline_full_closure", "baseline_schema_reasoning", "closed_parts", "concept_equivalence", "dm_ascend"])
+@pytest.mark.parametrize("name", ["baseline_fo_bounded", "baseline_full_closure", "baseline_schema_reasoning", "closed_parts", "concept_equivalence", "dm_ascend", "dm_canonical_model"])
 def test_map_is_read_off_the_tables_each_time(spark, sf, name, monkeypatch):
     QUERIES[name](spark, sf).collect()
     read, table = [], commerce.table
