@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import shingles
-from .common import join_groups, ship, workspace, written
+from .common import join_groups, ship, slices, workspace, written
 from .components import connected_components
 
 THRESHOLD_PERCENT = 75
@@ -159,16 +159,15 @@ def survey(docs: DataFrame, share: float = FREQUENT_SHARE, width: int = shingles
             none = [pa.nulls(int(often.sum()), t) for t in (*[pa.int64()] * 4, pa.binary())]
             return pa.record_batch([*none, pa.array(hashes[often].view(np.int64)), pa.array(n[often].astype(np.int64))], names=names)
 
-        for batch in batches:
-            for some in (batch.slice(k, 512) for k in range(0, len(batch), 512)):
-                sets = [shingles.shingle_set(t, width) for t in some.column(2).to_pylist()]
-                none = [pa.nulls(len(sets), pa.int64())] * 2
-                yield pa.record_batch([some.column(0), some.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array([key_of(s) for s in sets], pa.int64()), pa.array([sketch(s) for s in sets], pa.binary()), *none], names=names)
-                held += sets
-                docs_held, hashes_held = docs_held + len(sets), hashes_held + sum(map(len, sets))
-                if hashes_held >= 2_000_000:
-                    yield report()
-                    held, docs_held, hashes_held = [], 0, 0
+        for some in slices(batches):
+            sets = [shingles.shingle_set(t, width) for t in some.column(2).to_pylist()]
+            none = [pa.nulls(len(sets), pa.int64())] * 2
+            yield pa.record_batch([some.column(0), some.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array([key_of(s) for s in sets], pa.int64()), pa.array([sketch(s) for s in sets], pa.binary()), *none], names=names)
+            held += sets
+            docs_held, hashes_held = docs_held + len(sets), hashes_held + sum(map(len, sets))
+            if hashes_held >= 2_000_000:
+                yield report()
+                held, docs_held, hashes_held = [], 0, 0
         if held:
             yield report()
 
@@ -181,21 +180,20 @@ def meetings(docs: DataFrame, frequent: np.ndarray, percent: int = THRESHOLD_PER
     shared = docs.sparkSession.sparkContext.broadcast(frequent)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for some in (batch.slice(k, 512) for k in range(0, len(batch), 512)):
-                keys, prints, salts = [], [], []
-                for text in some.column(0).to_pylist():
-                    hashes = shingles.shingle_set(text, width)
-                    if widest_difference(len(hashes), percent) == 0:
-                        continue  # only an equal set is similar, and those are one
-                    key = key_of(hashes)
-                    for band in bands(len(hashes), percent):
-                        p, h = emitted(hashes, band, shared.value, percent)
-                        prints.append(p)
-                        salts.append(np.where(h, 1 + key % SALTS, 0).astype(np.int8))
-                        keys.append(np.full(len(p), key, np.int64))
-                if keys:
-                    yield pa.record_batch([pa.array(np.concatenate(prints).view(np.int64)), pa.array(np.concatenate(salts)), pa.array(np.concatenate(keys))], names=["print", "salt", "key"])
+        for some in slices(batches):
+            keys, prints, salts = [], [], []
+            for text in some.column(0).to_pylist():
+                hashes = shingles.shingle_set(text, width)
+                if widest_difference(len(hashes), percent) == 0:
+                    continue  # only an equal set is similar, and those are one
+                key = key_of(hashes)
+                for band in bands(len(hashes), percent):
+                    p, h = emitted(hashes, band, shared.value, percent)
+                    prints.append(p)
+                    salts.append(np.where(h, 1 + key % SALTS, 0).astype(np.int8))
+                    keys.append(np.full(len(p), key, np.int64))
+            if keys:
+                yield pa.record_batch([pa.array(np.concatenate(prints).view(np.int64)), pa.array(np.concatenate(salts)), pa.array(np.concatenate(keys))], names=["print", "salt", "key"])
 
     return docs.select("text").mapInArrow(run, "print long, salt byte, key long")
 
@@ -276,11 +274,10 @@ def whole_sets(keys: DataFrame, sets: DataFrame, docs: DataFrame, width: int) ->
         wanted = F.broadcast(wanted)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for some in (batch.slice(k, 512) for k in range(0, len(batch), 512)):
-                found = [shingles.shingle_set(t, width) for t in some.column(0).to_pylist()]
-                columns = [pa.array([key_of(s) for s in found], pa.int64()), pa.array([len(s) for s in found], pa.int64()), pa.array([sketch(s, WIDE) for s in found], pa.binary()), pa.array([s.tobytes() for s in found], pa.binary())]
-                yield pa.record_batch(columns, names=["key", "n_shingles", "wide", "hashes"])
+        for some in slices(batches):
+            found = [shingles.shingle_set(t, width) for t in some.column(0).to_pylist()]
+            columns = [pa.array([key_of(s) for s in found], pa.int64()), pa.array([len(s) for s in found], pa.int64()), pa.array([sketch(s, WIDE) for s in found], pa.binary()), pa.array([s.tobytes() for s in found], pa.binary())]
+            yield pa.record_batch(columns, names=["key", "n_shingles", "wide", "hashes"])
 
     known = docs.join(wanted, docs.doc_id.eqNullSafe(wanted.id), "left_semi").select("text").mapInArrow(run, "key long, n_shingles long, wide binary, hashes binary")
     return written(known, workspace(docs.sparkSession))
@@ -464,14 +461,13 @@ def _tiles(rows: DataFrame, compare: Callable, schema: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tile: list = []
         key: tuple | None = None
-        for batch in batches:
-            for some in (batch.slice(k, 512) for k in range(0, len(batch), 512)):
-                for row in zip(*(some.column(k).to_pylist() for k in range(8)), strict=True):
-                    if row[:3] != key:
-                        if len(tile) > 1 and (got := compared(key, tile)) is not None:
-                            yield got
-                        key, tile = row[:3], []
-                    tile.append(row[3:])
+        for some in slices(batches):
+            for row in zip(*(some.column(k).to_pylist() for k in range(8)), strict=True):
+                if row[:3] != key:
+                    if len(tile) > 1 and (got := compared(key, tile)) is not None:
+                        yield got
+                    key, tile = row[:3], []
+                tile.append(row[3:])
         if len(tile) > 1 and (got := compared(key, tile)) is not None:
             yield got
 

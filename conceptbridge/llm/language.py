@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship
+from .common import ship, slices
 
 FEATURES = 1 << 15
 #: About so many labelled rows are used to fit, picked by a hash of the id: the documented bound.
@@ -127,7 +127,7 @@ def predict(docs: DataFrame, model: tuple[list[str], np.ndarray], penalty: float
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names, p = shared.value
-        for batch in batches:
+        for batch in slices(batches):
             pred, score, sets = [], [], []
             for text in batch.column(2).to_pylist():
                 counts = trigram_counts(text) if names else None

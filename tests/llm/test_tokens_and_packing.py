@@ -132,3 +132,14 @@ def test_no_document_is_cut_while_a_sequence_has_room():
     assert sum(lengths) == 71 * packing.CAPACITY
     pieces = [x for s in packing.pack(lengths) for x in s]
     assert sorted(pieces) == [(d, 0, n) for d, n in enumerate(lengths)]
+
+
+def test_batches_are_taken_a_few_rows_at_a_time():
+    import pyarrow as pa
+
+    from conceptbridge.llm import common
+
+    given = [pa.record_batch([pa.array(range(n))], names=["k"]) for n in (0, 1, 1200)]
+    got = list(common.slices(iter(given)))
+    assert [len(b) for b in got] == [1, 512, 512, 176]
+    assert [k for b in got for k in b.column(0).to_pylist()] == [0, *range(1200)]
