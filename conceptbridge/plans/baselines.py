@@ -14,8 +14,10 @@ from ..operators.closure import transitive_closure
 def structural_join(a: DataFrame, b: DataFrame) -> DataFrame:
     """Views over structure alone: worlds join on attributes of equal name and type; without any, nothing joins."""
     shared = [c for c, t in a.dtypes if (c, t) in b.dtypes]
-    if not shared:
-        return a.limit(0).select(F.lit(None).cast("string").alias("left"), F.lit(None).cast("string").alias("right"))
+    if not shared:  # no attribute of one world meets one of the other
+        attributes = lambda df: df.select(F.explode(F.array(*[F.struct(F.lit(f"{c} {t}").alias("attribute"), F.col(c).cast("string").alias("value")) for c, t in df.dtypes])).alias("of")).select("of.*")
+        x, y = attributes(a).withColumnRenamed("value", "left"), attributes(b).withColumnRenamed("value", "right")
+        return x.join(y, "attribute").where(F.col("left") == F.col("right")).select("left", "right")
     return a.join(b, shared).select(F.col(shared[0]).cast("string").alias("left"), F.col(shared[0]).cast("string").alias("right"))
 
 

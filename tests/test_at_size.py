@@ -44,3 +44,9 @@ def test_map_is_read_off_the_tables_each_time(spark, sf, name, monkeypatch):
     monkeypatch.setattr(commerce, "table", lambda *a: read.append(a[2]) or table(*a))
     QUERIES[name](spark, sf).collect()
     assert {"part", "customer", "documents", "events", "nation", "region"} <= set(read)
+
+
+def test_structural_baseline_reads_both_worlds(spark, sf):
+    got = QUERIES["correlate_structural_baseline"](spark, sf)
+    assert [tuple(r) for r in got.collect()] == [("structural", 0)]
+    assert all(f"{t}.parquet" in plan(got) for t in ("customer", "documents"))
