@@ -93,3 +93,20 @@ def test_recall_in_a_full_shard(spark):
     assert got.keys() == want.keys()
     recall = np.mean([len({a for a, _ in got[q]} & {a for a, _ in want[q]}) / 10 for q in want])
     assert recall >= 0.95
+
+
+def test_many_vectors_are_routed_by_pivots(spark, monkeypatch):
+    """Cells of pivots, split where they outgrow a shard; what is stored on the way are rows of points, never whole shards."""
+    for name, value in {"POINTS_PER_SHARD": 40, "POINTS_PER_PIVOT": 40, "LEAST_SHARDS": 4, "QUERIES_PER_BLOCK": 8}.items():
+        monkeypatch.setattr(gs, name, value)
+    stored, written = [], gs.written
+    monkeypatch.setattr(gs, "written", lambda df, where: stored.append(df) or written(df, where))
+    given = [(r.vec_id, r.embedding) for r in spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet").collect()]
+    rows = given + [(10**6 + k, given[0][1]) for k in range(300)] + [(2 * 10**6 + k, [1.0, float(k)]) for k in range(5)]
+    got = answers(gs.nearest(spark.createDataFrame(rows, "vec_id long, embedding array<float>")))
+    short = brute(rows[-5:], 100, 10)
+    want = brute(rows[:-5], 100, 10) | short
+    assert got.keys() == want.keys() and all(got[q] == short[q] for q in short)
+    assert all(got[q] == want[q] for q in (10**6, 10**6 + 100, 10**6 + 200))
+    assert np.mean([len({a for a, _ in got[q]} & {a for a, _ in want[q]}) / len(want[q]) for q in want]) >= 0.9
+    assert stored and not any(t == "binary" for df in stored for _, t in df.dtypes)
