@@ -50,3 +50,9 @@ def test_structural_baseline_reads_both_worlds(spark, sf):
     got = QUERIES["correlate_structural_baseline"](spark, sf)
     assert [tuple(r) for r in got.collect()] == [("structural", 0)]
     assert all(f"{t}.parquet" in plan(got) for t in ("customer", "documents"))
+
+
+def test_contexts_are_those_of_the_orders(spark, tmp_path):
+    lines = [(1, 1, 1), (1, 2, 1), (1, 2, 3), (2, 1, 1), (2, 2, 2), (3, 9, 9), (4, 1, 1), (4, 2, 2), (4, 2, 1)]
+    spark.createDataFrame(lines, "l_orderkey long, l_suppkey long, l_partkey long").write.parquet(f"{tmp_path}/lineitem.parquet")
+    assert [tuple(r) for r in QUERIES["context_connected"](spark, str(tmp_path)).collect()] == [("o2",)]
