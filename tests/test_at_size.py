@@ -56,3 +56,10 @@ def test_contexts_are_those_of_the_orders(spark, tmp_path):
     lines = [(1, 1, 1), (1, 2, 1), (1, 2, 3), (2, 1, 1), (2, 2, 2), (3, 9, 9), (4, 1, 1), (4, 2, 2), (4, 2, 1)]
     spark.createDataFrame(lines, "l_orderkey long, l_suppkey long, l_partkey long").write.parquet(f"{tmp_path}/lineitem.parquet")
     assert [tuple(r) for r in QUERIES["context_connected"](spark, str(tmp_path)).collect()] == [("o2",)]
+
+
+def test_capabilities_count_what_can_be_asked_for(spark, sf):
+    got = {(r.src, r.attr, r["mode"]): r.n_values for r in QUERIES["capabilities"](spark, sf).collect()}
+    assert len(got) == 15 and got["T", "", "call"] is None and got["measures", "c_mktsegment", "="] == got["T", "c_mktsegment", "in"] == 5
+    orders = spark.read.parquet(f"{sf}/lineitem.parquet").select("l_orderkey").distinct().count()
+    assert got["measures", "l_orderkey", "browse"] == orders
