@@ -58,6 +58,12 @@ def test_contexts_are_those_of_the_orders(spark, tmp_path):
     assert [tuple(r) for r in QUERIES["context_connected"](spark, str(tmp_path)).collect()] == [("o2",)]
 
 
+def test_modules_are_those_of_the_formalisms_found(spark, tmp_path):
+    rows = [(k, f'p&"<{k % 4}', "t") for k in (0, 5, 1, 6, 3)] + [(7, None, "t")]
+    spark.createDataFrame(rows, "p_partkey long, p_name string, p_type string").write.parquet(f"{tmp_path}/part.parquet")
+    assert sorted(map(tuple, QUERIES["baseline_modules"](spark, str(tmp_path)).collect())) == [("one module per formalism", 3, 4), ("plug-ins", 1, 4)]
+
+
 def test_capabilities_count_what_can_be_asked_for(spark, sf):
     got = {(r.src, r.attr, r["mode"]): r.n_values for r in QUERIES["capabilities"](spark, sf).collect()}
     assert len(got) == 15 and got["T", "", "call"] is None and got["measures", "c_mktsegment", "="] == got["T", "c_mktsegment", "in"] == 5
