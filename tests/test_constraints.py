@@ -60,3 +60,21 @@ def test_large_order_is_checked_without_its_pairs(spark, tmp_path, name, copies)
     part.write.parquet(f"{tmp_path}/part.parquet")
     got = QUERIES[name](spark, str(tmp_path)).collect()
     assert {g.constraint for g in got} == {"antisymmetric"} and len(got) == len({g.witness for g in got}) == 10_000
+
+
+def test_size_only_order_is_checked_over_all_parts(spark, tmp_path):
+    rows = [(k, f"Brand#{k % 7}", "st"[k % 2], k % 3) for k in range(40)] + [(40, None, "s", 0), (41, "Brand#4", None, 0), (42, "Brand#1", "s", None)]
+    spark.createDataFrame(rows, "p_partkey long, p_brand string, p_type string, p_size int").write.parquet(f"{tmp_path}/part.parquet")
+    got = sorted((g.constraint, g.args) for g in QUERIES["po_part_size_only"](spark, str(tmp_path)).collect())
+    ties = [("antisymmetric", f"{x}|{y}") for x, _, t, s in rows for y, _, u, v in rows if x != y and t is not None and t == u and s is not None and s == v]
+    assert got == sorted([*ties, ("reflexive", "41"), ("reflexive", "42")])
+
+
+@pytest.mark.parametrize("tile", [1, 3, 50])
+def test_pairs_alike_do_not_depend_on_their_tiles(spark, monkeypatch, tile):
+    monkeypatch.setattr(ic, "TILE", tile)
+    rows = [(f"k{k}", "abc"[k % 3] if k < 30 else f"alone{k}", [0.0, -0.0, float("nan"), 1.0][k % 4]) for k in range(36)]
+    got = ic.alike(spark.createDataFrame(rows, "x string, t string, p double"), ["t", "p"])
+    same = lambda p, q: p == q or p != p and q != q
+    assert sorted(map(tuple, got.collect())) == sorted((x, y) for x, t, p in rows for y, u, q in rows if x != y and t == u and same(p, q))
+    assert ic.alike(spark.createDataFrame(rows[30:], "x string, t string, p double"), ["t", "p"]) is None
